@@ -1,12 +1,17 @@
 """The queries of this subpackage and, where SQL can express them, their SQL."""
 
-from gapfill.llm import mixing, packing
+from gapfill.llm import language, lines, mixing, neighbours, packing, simhash
 
 QUERIES = {
+    "op1_line_dedup": lines.op1_line_dedup,
+    "op4_simhash_ball": simhash.op4_simhash_ball,
+    "op5_block_matrix_ann": neighbours.op5_block_matrix_ann,
     "op8_mix_sources": mixing.op8_mix_sources,
+    "op9_language_id": language.op9_language_id,
     "op10_best_fit_packing": packing.op10_best_fit_packing,
 }
 
 SQL = {
+    "op1_line_dedup": lines.OP1_SQL,
     "op8_mix_sources": mixing.OP8_SQL,
 }
