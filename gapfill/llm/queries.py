@@ -1,12 +1,13 @@
 """The queries of this subpackage and, where SQL can express them, their SQL."""
 
-from gapfill.llm import language, lines, mixing, neighbours, packing, simhash
+from gapfill.llm import language, lines, mixing, neighbours, packing, simhash, webp
 
 QUERIES = {
     "op1_line_dedup": lines.op1_line_dedup,
     "op4_simhash_ball": simhash.op4_simhash_ball,
     "op5_block_matrix_ann": neighbours.op5_block_matrix_ann,
     "op8_mix_sources": mixing.op8_mix_sources,
+    "op7_lossless_webp": webp.op7_lossless_webp,
     "op9_language_id": language.op9_language_id,
     "op10_best_fit_packing": packing.op10_best_fit_packing,
 }
