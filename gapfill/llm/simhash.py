@@ -199,12 +199,17 @@ def group_fingerprints(prints: DataFrame) -> DataFrame:
 
 def keep_one_of_each(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """The rows of `docs` whose doc_id names its component; of repeated ids one row, and rows without an id stay."""
-    out = near_duplicates(docs, words)
+    out = staged(near_duplicates(docs, words), "simhash-components")
     key = fresh(docs, "kept_id")
-    kept = out.filter(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias(key)).distinct()
-    columns = [F.col(f"`{c}`") for c in docs.columns]
-    with_id = docs.filter(F.col("doc_id").isNotNull()).join(kept, F.col("doc_id") == F.col(key), "left_semi")
-    return with_id.dropDuplicates(["doc_id"]).unionByName(docs.filter(F.col("doc_id").isNull())).select(*columns)
+    kept = out.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias(key)).agg(F.count("*").alias("rows"))
+    kept = staged(kept, "simhash-kept")
+    found = docs.join(kept.filter("rows = 1"), F.col("doc_id") == F.col(key), "left_semi")
+    again = kept.filter("rows > 1")
+    if not again.isEmpty():  # ids that repeat
+        found = found.unionByName(docs.join(again, F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id"]))
+    if not out.filter(F.col("doc_id").isNull()).isEmpty():
+        found = found.unionByName(docs.filter(F.col("doc_id").isNull()))
+    return found
 
 
 def op4_simhash_ball(spark: SparkSession, sf_dir: str) -> DataFrame:
