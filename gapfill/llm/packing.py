@@ -41,28 +41,64 @@ ASCII_WORD = re.compile(r"[^\x20\x09-\x0D]+")
 PIECE_SCHEMA = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
+def byte_letters() -> list[str]:
+    """How byte-level vocabularies write each byte: printable ones as themselves, the others from U+0100 on."""
+    shown = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    hidden = [b for b in range(256) if b not in set(shown)]
+    names = {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(hidden)}
+    return [names[b] for b in range(256)]
+
+
 class WordIds(dict):
-    """Word -> its ids as little-endian unsigned 32-bit integers."""
+    """Word -> its ids as little-endian unsigned 32-bit integers, worked out on first use.
+
+    Plain words (characters below U+0250, for which lower case, NFC and letter classes have never changed) are
+    cut as the vocabulary's own pre-tokenizer cuts them, and its parts are looked up by themselves, as
+    words differ in their punctuation more than in their letters. All others go through the whole tokenizer.
+    """
+
+    PLAIN = re.compile("[\x00-\u012f\u0131-\u024f]*")
 
     def __init__(self, tokenizer_path: str):
         super().__init__()
+        import json
+
+        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_path)
+        self.parts: dict[str, bytes] = {}
+        self.letters = byte_letters()
+        with open(tokenizer_path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.special = [t["content"] for t in spec["added_tokens"]]
+        split = spec["pre_tokenizer"]["pretokenizers"][0]
+        known = [n["type"] for n in spec["normalizer"]["normalizers"]] == ["NFC", "Replace", "Lowercase"] and split["behavior"] == "Removed" and split["invert"]
+        self.pattern = regex.compile(split["pattern"]["Regex"]) if known else None
+
+    def part(self, p: str) -> bytes:
+        ids = self.parts.get(p)
+        if ids is None:
+            coded = self.tokenizer.model.tokenize("".join([self.letters[b] for b in p.encode()]))
+            ids = self.parts[p] = np.array([t.id for t in coded], dtype="<u4").tobytes()
+        return ids
+
+    def __missing__(self, word: str) -> bytes:
+        if self.pattern is None or not self.PLAIN.fullmatch(word) or any(s in word for s in self.special):
+            ids = np.asarray(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
+        else:
+            ids = b"".join([self.part(p) for p in self.pattern.findall(word.lower())])
+        self[word] = ids
+        return ids
 
-    def fill(self, words: set[str]) -> None:
+    def of(self, text: str) -> bytes:
         if len(self) > WORDS_KEPT:
             self.clear()
-        missing = [w for w in words if w not in self]
-        for at in range(0, len(missing), 4096):
-            block = missing[at : at + 4096]
-            for word, coded in zip(block, self.tokenizer.encode_batch_fast(block, add_special_tokens=False), strict=True):
-                self[word] = np.asarray(coded.ids, dtype="<u4").tobytes()
-
-    def of(self, text: str) -> bytes:
-        words = ASCII_WORD.findall(text)
-        self.fill(set(words))
-        return b"".join([self[w] for w in words])
+        if len(self.parts) > WORDS_KEPT:
+            self.parts.clear()
+        # str.split() also splits at four control characters that are no white space to the tokenizer
+        words = ASCII_WORD.findall(text) if any(c in text for c in "\x1c\x1d\x1e\x1f") else text.split()
+        return b"".join(map(self.__getitem__, words))
 
 
 def tokenizer_file(tokenizer: str) -> str:
