@@ -87,10 +87,10 @@ def dedup_lines(docs: DataFrame, host_col: str = "source", text_col: str = "text
 
 def dedup_page_lines(pages: DataFrame, ratio: float = RATIO, least_pages: int = LEAST_PAGES) -> DataFrame:
     """page_id, host, n_lines, n_dropped, kept_text for pages (page_id, url, html)."""
-    rows = pages.select("page_id", host_of(F.col("url")).alias("host"), F.col("html"))
-    lines = html_lines(F.col("html"))
-    drops = boilerplate(rows, F.col("host"), lines, F.col("html"), ratio, least_pages)
-    out = with_dropped(rows.select("page_id", "host", lines.alias("lines")), F.col("host"), drops, "dropped")
+    html = F.col("html")
+    rows = staged(pages.select("page_id", host_of(F.col("url")).alias("host"), html_lines(html).alias("lines"), F.xxhash64(html).alias("content")), "page-lines")
+    drops = boilerplate(rows, F.col("host"), F.col("lines"), F.col("content"), ratio, least_pages)
+    out = with_dropped(rows.select("page_id", "host", "lines"), F.col("host"), drops, "dropped")
     out = out.withColumn("kept", keep_lines(F.col("lines"), F.col("dropped"), trim=False))
     n, k = (F.greatest(F.coalesce(F.size(c), F.lit(0)), F.lit(0)).cast("long") for c in ("lines", "kept"))
     return out.select("page_id", "host", n.alias("n_lines"), (n - k).alias("n_dropped"), F.array_join("kept", "\n").alias("kept_text"))
