@@ -1,10 +1,11 @@
 """The queries of this subpackage and, where SQL can express them, their SQL."""
 
-from gapfill.llm import language, lines, mixing, neighbours, packing, repeats, simhash, webp
+from gapfill.llm import language, lines, mixing, neighbours, packing, pii, repeats, simhash, webp
 
 QUERIES = {
     "op1_line_dedup": lines.op1_line_dedup,
     "op2_suffix_radix_dedup": repeats.op2_suffix_radix_dedup,
+    "op3_pii_sanitisation": pii.op3_pii_sanitisation,
     "op4_simhash_ball": simhash.op4_simhash_ball,
     "op5_block_matrix_ann": neighbours.op5_block_matrix_ann,
     "op8_mix_sources": mixing.op8_mix_sources,
