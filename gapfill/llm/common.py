@@ -73,3 +73,14 @@ def fresh(df: DataFrame, stem: str) -> str:
 
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
+
+
+#: Bytes of rows that a Python worker holds at once (a longer row comes alone).
+BATCH_BYTES = 8 << 20
+BATCH_CONF = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
+def map_in_arrow(df: DataFrame, run, schema) -> DataFrame:
+    """`df.mapInArrow` with batches bounded in bytes, as a few texts may be very long."""
+    df.sparkSession.conf.set(BATCH_CONF, str(BATCH_BYTES))
+    return df.mapInArrow(run, schema)

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import join_hot_safe, staged
+from gapfill.llm.common import join_hot_safe, map_in_arrow, staged
 
 #: Distinct nodes of the edges that one forest is built from, before it is handed on.
 FOREST_NODES = 1_000_000
@@ -86,7 +86,7 @@ def _star(edges: DataFrame, wide: bool) -> DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """(a, b) long pairs -> node, root: every node that has an edge, with the least node of its component."""
     edges = edges.select(F.col("a").cast("long").alias("u"), F.col("b").cast("long").alias("v")).filter("u <> v")
-    edges = staged(edges.mapInArrow(_forests, "u long, v long").distinct(), "star-edges")
+    edges = staged(map_in_arrow(edges, _forests, "u long, v long").distinct(), "star-edges")
     state = _state(edges)
     while True:
         edges = _star(_star(edges, wide=True), wide=False)

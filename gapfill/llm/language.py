@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import fresh, table
+from gapfill.llm.common import fresh, map_in_arrow, table
 
 WINDOW = 256
 WIDTHS = (2, 3, 4)
@@ -219,7 +219,7 @@ def predict(docs: DataFrame, net: Network | None) -> DataFrame:
             yield pa.record_batch([*batch.columns[:2], pa.array([a for a, _ in answers], pa.string()), pa.array([s for _, s in answers], pa.float64())], names=["doc_id", "held_out", "lang_pred", "score"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out().alias("held_out"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")
+    return map_in_arrow(rows, run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
 def identified(docs: DataFrame, net: Network | None, least_score: float = 0.0) -> DataFrame:
@@ -237,7 +237,7 @@ def identified(docs: DataFrame, net: Network | None, least_score: float = 0.0) -
             kept = batch.filter(keep)
             yield pa.record_batch(kept.columns[:-1], names=kept.schema.names[:-1])
 
-    return docs.withColumn(text, F.col(f"`{docs.columns[at]}`").cast("string")).mapInArrow(run, docs.schema)
+    return map_in_arrow(docs.withColumn(text, F.col(f"`{docs.columns[at]}`").cast("string")), run, docs.schema)
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,8 +1,7 @@
 """Best-fit packing of tokenised documents by matching large items first.
 
-A document is its ids and one closing id 0. Ids come from the tokenizer word by word: the
-vocabulary's pre-tokenizer never joins across white space, so a text's ids are those of its words
-in order, and each worker keeps what it has worked out for a word. Only documents longer than the capacity
+A document is its ids and one closing id 0. The vocabulary's pre-tokenizer cuts text into parts that
+never cross white space and are coded one by one, so each worker keeps what it has worked out for a part. Only documents longer than the capacity
 are cut, into whole capacities and a rest.
 
 Packing looks at lengths alone, so it is planned on the histogram of piece lengths (at most one
@@ -20,6 +19,7 @@ from __future__ import annotations
 
 import bisect
 import re
+import unicodedata
 import zlib
 from collections import defaultdict
 from collections.abc import Iterator
@@ -29,15 +29,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import staged, table
+from gapfill.llm.common import map_in_arrow, staged, table
 
 CAPACITY = 2048
 TOKENIZER = "word_bpe_49k.json"
-#: Words that a worker keeps with their ids; beyond it the memory starts anew, which changes no result.
-WORDS_KEPT = 1_000_000
+#: Parts of words that a worker keeps with their ids; beyond it the memory starts anew, which changes no result.
+PARTS_KEPT = 200_000
+CHARS_AT_ONCE = 1 << 20
 RANK_BUCKETS = 1024
 #: White space that no vocabulary token crosses.
 ASCII_WORD = re.compile(r"[^\x20\x09-\x0D]+")
+ASCII_SPACE = re.compile(r"[\x20\x09-\x0D]")
 PIECE_SCHEMA = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -49,56 +51,71 @@ def byte_letters() -> list[str]:
     return [names[b] for b in range(256)]
 
 
-class WordIds(dict):
-    """Word -> its ids as little-endian unsigned 32-bit integers, worked out on first use.
+#: Characters whose case, normal form and class have never changed; a dotted capital I lowers to two characters.
+PLAIN = "".join(chr(c) for c in range(0x250) if c != 0x130)
 
-    Plain words (characters below U+0250, for which lower case, NFC and letter classes have never changed) are
-    cut as the vocabulary's own pre-tokenizer cuts them, and its parts are looked up by themselves, as
-    words differ in their punctuation more than in their letters. All others go through the whole tokenizer.
-    """
 
-    PLAIN = re.compile("[\x00-\u012f\u0131-\u024f]*")
+class PartIds(dict):
+    """Part of a word, as the pre-tokenizer cuts it -> its ids as little-endian unsigned 32-bit integers."""
 
-    def __init__(self, tokenizer_path: str):
+    def __init__(self, model):
         super().__init__()
+        self.model, self.letters = model, byte_letters()
+
+    def __missing__(self, part: str) -> bytes:
+        coded = self.model.tokenize("".join([self.letters[b] for b in part.encode()]))
+        ids = self[part] = np.array([t.id for t in coded], dtype="<u4").tobytes()
+        return ids
+
+
+class TextIds:
+    """Ids of a text. Plain text is cut here and its parts looked up; all else goes through the whole tokenizer, word by word.
+
+    Parts repeat much more than words, which differ in their punctuation.
+    """
+
+    def __init__(self, tokenizer_path: str):
         import json
 
-        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(tokenizer_path)
-        self.parts: dict[str, bytes] = {}
-        self.letters = byte_letters()
+        self.parts = PartIds(self.tokenizer.model)
         with open(tokenizer_path, encoding="utf-8") as f:
             spec = json.load(f)
         self.special = [t["content"] for t in spec["added_tokens"]]
         split = spec["pre_tokenizer"]["pretokenizers"][0]
         known = [n["type"] for n in spec["normalizer"]["normalizers"]] == ["NFC", "Replace", "Lowercase"] and split["behavior"] == "Removed" and split["invert"]
-        self.pattern = regex.compile(split["pattern"]["Regex"]) if known else None
+        kind = lambda k: "".join(re.escape(c) for c in PLAIN if unicodedata.category(c)[0] == k)
+        # the vocabulary's pattern with its classes written out for plain characters
+        classes = {"\\p{L}": kind("L"), "\\p{N}": kind("N"), "\\s": "\t-\r \x85\xa0"}
+        pattern = split["pattern"]["Regex"]
+        for name, chars in classes.items():
+            pattern = pattern.replace(name, chars)
+        self.pattern = re.compile(pattern) if known else None
+        self.plain = re.compile(f"[{re.escape(PLAIN)}]*")
 
-    def part(self, p: str) -> bytes:
-        ids = self.parts.get(p)
-        if ids is None:
-            coded = self.tokenizer.model.tokenize("".join([self.letters[b] for b in p.encode()]))
-            ids = self.parts[p] = np.array([t.id for t in coded], dtype="<u4").tobytes()
-        return ids
+    def is_plain(self, text: str) -> bool:
+        return self.pattern is not None and self.plain.fullmatch(text) is not None and not any(s in text for s in self.special)
 
-    def __missing__(self, word: str) -> bytes:
-        if self.pattern is None or not self.PLAIN.fullmatch(word) or any(s in word for s in self.special):
-            ids = np.asarray(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        else:
-            ids = b"".join([self.part(p) for p in self.pattern.findall(word.lower())])
-        self[word] = ids
-        return ids
+    def of_plain(self, text: str) -> bytes:
+        return b"".join(map(self.parts.__getitem__, self.pattern.findall(text.lower())))
 
     def of(self, text: str) -> bytes:
-        if len(self) > WORDS_KEPT:
-            self.clear()
-        if len(self.parts) > WORDS_KEPT:
-            self.parts.clear()
-        # str.split() also splits at four control characters that are no white space to the tokenizer
-        words = ASCII_WORD.findall(text) if any(c in text for c in "\x1c\x1d\x1e\x1f") else text.split()
-        return b"".join(map(self.__getitem__, words))
+        out, at = [], 0
+        while at < len(text):
+            # long texts in pieces that end before white space
+            end = ASCII_SPACE.search(text, at + CHARS_AT_ONCE)
+            piece, at = text[at : end.start() if end else len(text)], end.start() if end else len(text)
+            if len(self.parts) > PARTS_KEPT:
+                self.parts.clear()
+            if self.is_plain(piece):
+                out.append(self.of_plain(piece))
+            else:
+                for word in ASCII_WORD.findall(piece):
+                    plain = self.is_plain(word)
+                    out.append(self.of_plain(word) if plain else np.asarray(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes())
+        return b"".join(out)
 
 
 def tokenizer_file(tokenizer: str) -> str:
@@ -125,7 +142,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        known = WordIds(tokenizer_file(tokenizer))
+        known = TextIds(tokenizer_file(tokenizer))
         for batch in batches:
             rows = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
@@ -134,7 +151,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
             columns = list(zip(*rows, strict=True)) if rows else [[]] * 5
             yield pa.record_batch([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, PIECE_SCHEMA)
+    return map_in_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, PIECE_SCHEMA)
 
 
 def plan_bins(counts: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
@@ -255,7 +272,7 @@ def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
                 offset[mine] = base[run] + k % each[run] * n
             yield pa.record_batch([*batch.columns[:5], pa.array(sequence), pa.array(offset)], names=[*batch.schema.names[:5], "sequence_id", "offset"])
 
-    return ranked.mapInArrow(place, PIECE_SCHEMA + ", sequence_id long, offset long")
+    return map_in_arrow(ranked, place, PIECE_SCHEMA + ", sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER) -> DataFrame:

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import staged, table, text_or_empty
+from gapfill.llm.common import map_in_arrow, staged, table, text_or_empty
 
 DEPTH = 400
 GRAM = 200
@@ -155,7 +155,7 @@ def runs(docs: DataFrame, depth: int, gram: int) -> DataFrame:
                     rows = of[segment]
                     yield pa.record_batch([_signed(digit), _signed(a), _signed(b), pa.array(t1[rows]), pa.array(t2[rows]), pa.array(p0), pa.array(count.astype(np.int32)), pa.array(j.astype(np.int32))], names=["anchor", "whole1", "whole2", "t1", "t2", "p0", "n", "j"])
 
-    return docs.select("text", "t1", "t2").mapInArrow(run, RUN_SCHEMA)
+    return map_in_arrow(docs.select("text", "t1", "t2"), run, RUN_SCHEMA)
 
 
 def pieces(docs: DataFrame, wanted: DataFrame, depth: int) -> DataFrame:
@@ -173,7 +173,7 @@ def pieces(docs: DataFrame, wanted: DataFrame, depth: int) -> DataFrame:
                 columns = zip(*out[at : at + 20_000], strict=True)
                 yield pa.record_batch([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.binary()), strict=True)], names=["t1", "t2", "p0", "n", "j", "open", "data"])
 
-    found = joined.select("t1", "t2", "text", "runs").mapInArrow(run, "t1 long, t2 long, p0 long, n int, j int, open boolean, data binary")
+    found = map_in_arrow(joined.select("t1", "t2", "text", "runs"), run, "t1 long, t2 long, p0 long, n int, j int, open boolean, data binary")
     return found.dropDuplicates(["t1", "t2", "p0"])
 
 
@@ -211,7 +211,7 @@ def ranges(parts: DataFrame, size: int, depth: int) -> DataFrame:
                 every = [mixed(h.of(p, anchor - hi, anchor - lo + depth), (hi << 16) + lo) for h, p in zip(hashes, prefix, strict=True)]
                 yield pa.record_batch([pa.array(t1[row]), pa.array(t2[row]), pa.array(p0[row]), batch.column(5).take(pa.array(row)), *(pa.array(x.astype(np.int32)) for x in (q, lo, hi)), *map(_signed, core), *map(_signed, every)], names=names)
 
-    return parts.select("t1", "t2", "p0", "n", "j", "open", "data", "todo").mapInArrow(run, schema)
+    return map_in_arrow(parts.select("t1", "t2", "p0", "n", "j", "open", "data", "todo"), run, schema)
 
 
 TODO = "struct<ratio: int, parents: array<int>>"
@@ -296,7 +296,7 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, texts:
             columns = list(zip(*rows, strict=True)) if rows else [[]] * len(names)
             yield pa.record_batch([pa.array(c, t) for c, t in zip(columns, types, strict=False)], names=names)
 
-    return joined.mapInArrow(run, schema)
+    return map_in_arrow(joined, run, schema)
 
 
 def op2_suffix_radix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import table
+from gapfill.llm.common import map_in_arrow, table
 
 # Fixed values of the format.
 SIGNATURE = 0x2F
@@ -661,7 +661,7 @@ def media_columns(docs: DataFrame) -> DataFrame:
             columns = zip(*rows, strict=True) if rows else [[]] * 7
             yield pa.record_batch([batch.column(0), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))], names=names)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, MEDIA_SCHEMA)
+    return map_in_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, MEDIA_SCHEMA)
 
 
 def pixel_columns(media: DataFrame, media_col: str = "media") -> DataFrame:
@@ -683,7 +683,7 @@ def pixel_columns(media: DataFrame, media_col: str = "media") -> DataFrame:
             columns = list(zip(*found, strict=True)) if found else [[]] * 3
             yield pa.record_batch([*batch.columns, pa.array(columns[0], pa.int32()), pa.array(columns[1], pa.int32()), pa.array(columns[2], pa.binary())], names=schema.names)
 
-    return media.mapInArrow(run, schema)
+    return map_in_arrow(media, run, schema)
 
 
 def op7_lossless_webp(spark: SparkSession, sf_dir: str) -> DataFrame:
