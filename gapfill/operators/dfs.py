@@ -103,7 +103,8 @@ class Traversal:
                 self.best["\0target"] = keep(self.best.get("\0target", set()) | {new}, self.r.tier, self.e)
                 self.paths.append((text + self.r.glyphs[edge[2]] + edge[3], *new, (*edges, edge[0]), (*kinds, edge[2])))
         for edge in out:
-            if edge[4] or (self.o.target_node and self.is_target(edge)):
+            # with names as targets a path may pass one such relationship on the way to another; the printed searches never do
+            if edge[4] or (self.is_target(edge) and (self.o.target_node or self.mode not in ("exact", "brute"))):
                 continue
             if edge[1] in self.visited:
                 self.cut["visited"] += 1

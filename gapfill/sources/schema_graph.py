@@ -153,5 +153,5 @@ def fk_inclusion(df: DataFrame, column: str, parent: DataFrame, key: str) -> Dat
 
 def introspect(spark: SparkSession, database: str = "default") -> DataFrame:
     """(table, column, type) of a Spark catalog, the raw material of `propose`."""
-    rows = [(t.name, c.name, c.dataType) for t in spark.catalog.listTables(database) for c in spark.catalog.listColumns(f"{database}.{t.name}")]
+    rows = [(t.name, c.name, c.dataType) for t in spark.catalog.listTables(database) if not t.isTemporary for c in spark.catalog.listColumns(f"{database}.{t.name}")]
     return spark.createDataFrame(rows, "table string, column string, type string")
