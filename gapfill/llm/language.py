@@ -139,7 +139,7 @@ class Scorer:
             # positions whose filter would reach beyond the window do not count
             pooled.append(z.reshape(n, WINDOW, -1)[:, : WINDOW - width + 1].max(axis=1))
         h = np.maximum(np.concatenate(pooled, axis=1) + self.net.bias, 0)
-        return _softmax((h @ self.net.out + self.net.out_bias).astype(np.float64))
+        return _softmax(h.astype(np.float64) @ self.net.out.astype(np.float64) + self.net.out_bias)
 
     def texts(self, texts: list[str | None]) -> list[tuple[str, float]]:
         languages = self.net.languages
@@ -179,7 +179,7 @@ class Scorer:
                 continue
             p = sums[i] / sums[i].sum()
             best = int(p.argmax())
-            out.append((languages[best], float(min(1.0, p[best]))))
+            out.append((languages[best], round(float(p[best]), 6)))
         return out
 
 

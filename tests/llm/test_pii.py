@@ -32,7 +32,9 @@ def base(text):
 
 def brute(texts):
     """All spans of each text, from sets of texts."""
-    distinct = sorted({t or "" for t in texts})
+    copies = Counter(t or "" for t in texts)
+    docs = lambda ts: sum(copies[t] for t in ts)
+    distinct = sorted(copies)
     e_in, near, near_at = defaultdict(set), defaultdict(set), defaultdict(list)
     words = {t: set(regex.findall(r"\p{L}{2,}", t.lower())) for t in distinct}
     for t in distinct:
@@ -47,12 +49,14 @@ def brute(texts):
                         continue
                     near[ent, m[0].lower()].add(t)
                     near_at[t].append((ent, m[0].lower(), x, y))
-    df = Counter(w for ws in words.values() for w in ws)
+    df = Counter()
+    for t, ws in words.items():
+        df.update({w: copies[t] for w in ws})
     level = {}
     for (ent, w), ts in near.items():
         if len(ts) >= pii.SUPPORT and len(e_in[ent]) >= pii.SUPPORT:
-            own = math.log(len(distinct) / len(e_in[ent]))
-            share = math.log(len(distinct) * len(ts) / (len(e_in[ent]) * df[w])) / own if own > 0 else -1
+            own = math.log(len(texts) / docs(e_in[ent]))
+            share = math.log(len(texts) * docs(ts) / (docs(e_in[ent]) * df[w])) / own if own > 0 else -1
             if share >= pii.GENERALISE:
                 level[ent, w] = 4 if share >= pii.REMOVE else 5
     out = []
