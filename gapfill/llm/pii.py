@@ -1,10 +1,10 @@
 """Personal data: patterns, and the terms around them that give an entity away.
 
 Patterns find e-mail addresses, IP addresses, card numbers and phone numbers. Beyond them, terms can reveal whom a text is about: how strongly is
-estimated from co-occurrence over the whole corpus. With N texts, of which f(e) mention entity e, f(t) contain term t, and c have t
+estimated from co-occurrence over the whole corpus. With N documents, of which f(e) mention entity e, f(t) contain term t, and c have t
 within `CONTEXT` characters of a mention of e, the pointwise information that t gives about e is log(N c / f(e) f(t)), and e itself
 carries log(N / f(e)). A term whose information reaches the share `REMOVE` of the entity's is removed near its mentions, from the share
-`GENERALISE` on it is generalised. Estimates need at least `SUPPORT` texts. Equal texts count once.
+`GENERALISE` on it is generalised. Estimates need at least `SUPPORT` different texts in which both occur, as copies are no evidence.
 
 Only built-in functions are used. Positions come from the lengths of matches and of what lies between them. Patterns
 are written without backtracking where that changes nothing, so that long runs neither take quadratic time nor exhaust the stack.
@@ -120,25 +120,23 @@ def with_mentions(docs: DataFrame, context: int) -> DataFrame:
     return rows.select("doc_id", "t1", "t2", plain.alias("spans"), F.transform("spans", around).alias("mentions"))
 
 
-def disclosures(docs: DataFrame, mentions: DataFrame, support: int = SUPPORT, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
-    """kind, entity, term, level (4 removed, 5 generalised), information, entity_information."""
-    n_texts = mentions.select("t1", "t2").distinct().count()
-    seen = mentions.select("t1", "t2", F.explode("mentions").alias("m")).select("t1", "t2", "m.kind", "m.entity", "m.terms")
-    entities = seen.select("kind", "entity", "t1", "t2").distinct().groupBy("kind", "entity").agg(F.count("*").alias("f_e")).filter(F.col("f_e") >= support)
-    pairs = seen.select("kind", "entity", "t1", "t2", F.explode("terms.term").alias("term")).distinct()
-    pairs = pairs.groupBy("kind", "entity", "term").agg(F.count("*").alias("c")).filter(F.col("c") >= support)
+def disclosures(docs: DataFrame, rows: DataFrame, support: int = SUPPORT, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
+    """kind, entity, term, level (4 removed, 5 generalised), information, entity_information; `rows` from `with_mentions`."""
+    n = F.lit(float(rows.count()))
+    texts = rows.filter(F.size("mentions") > 0).groupBy("t1", "t2").agg(F.count("*").alias("copies"), F.first("mentions").alias("mentions"))
+    seen = staged(texts.select("t1", "t2", "copies", F.explode("mentions").alias("m")).select("t1", "t2", "copies", "m.kind", "m.entity", "m.terms"), "pii-seen")
+    entities = seen.select("kind", "entity", "t1", "t2", "copies").distinct().groupBy("kind", "entity").agg(F.count("*").alias("texts"), F.sum("copies").alias("f_e")).filter(F.col("texts") >= support)
+    pairs = seen.select("kind", "entity", "t1", "t2", "copies", F.explode("terms.term").alias("term")).distinct()
+    pairs = pairs.groupBy("kind", "entity", "term").agg(F.count("*").alias("together"), F.sum("copies").alias("c")).filter(F.col("together") >= support)
     pairs = staged(pairs.join(entities, ["kind", "entity"]), "pii-pairs")
-    # how many texts hold each of these terms: one pass over all words, of which only these go on
-    wanted = pairs.select("term").distinct()
-    wanted = broadcast_if_small(wanted, pairs.count())
-    words = docs.select(text_or_empty().alias("text")).select(F.xxhash64("text").alias("t1"), F.xxhash64("text", F.lit(1)).alias("t2"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))).alias("term"))
-    f_t = words.join(wanted, "term", "left_semi").distinct().groupBy("term").agg(F.count("*").alias("f_t"))
-    n = F.lit(float(n_texts))
+    # how many documents hold each of these terms: one pass over all words, counted before they are shuffled
+    wanted = broadcast_if_small(pairs.select("term").distinct(), pairs.count())
+    words = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text_or_empty()), F.lit(TERM), F.lit(0)))).alias("term"))
+    f_t = words.join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("f_t"))
     information = F.log(n * F.col("c") / (F.col("f_e").cast("double") * F.col("f_t")))
-    own = F.log(n / F.col("f_e"))
-    out = pairs.join(f_t, "term").withColumn("information", information).withColumn("entity_information", own)
+    out = pairs.join(f_t, "term").withColumn("information", information).withColumn("entity_information", F.log(n / F.col("f_e")))
     share = F.col("information") / F.col("entity_information")
-    out = out.withColumn("level", F.when(own <= 0, None).when(share >= remove, 4).when(share >= generalise, 5))
+    out = out.withColumn("level", F.when(F.col("entity_information") <= 0, None).when(share >= remove, 4).when(share >= generalise, 5))
     return out.filter("level is not null").select("kind", "entity", "term", "level", "information", "entity_information")
 
 
