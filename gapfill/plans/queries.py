@@ -354,6 +354,8 @@ _add("complete_no_node_bound", partial(complete_dfs, mode="no_node_bound", e=2))
 _add("dfs_vs_exact", dfs_vs_exact)
 _add("search_counters", search_counters)
 _add("efficiency_profile", efficiency_profile)
+_add("effectiveness_planted", lambda s, d: measures.planted_effectiveness(s))
+_add("schema_scale", lambda s, d: measures.schema_scale(s, (92, 1000)).drop("seconds"))
 _add("flagship", flagship)
 
 QUERIES = _Q
