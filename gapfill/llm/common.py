@@ -76,7 +76,7 @@ def text_or_empty(name: str = "text") -> Column:
 
 
 #: Bytes of rows that a Python worker holds at once (a longer row comes alone).
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 2 << 20
 BATCH_CONF = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 

@@ -40,7 +40,7 @@ RATE = 0.004
 SEED = 7
 UNDETERMINED = "und"
 #: Bytes that are scored at once.
-BYTES_AT_ONCE = 1 << 16
+BYTES_AT_ONCE = 1 << 15
 LETTER = re.compile(r"[^\W\d_]")
 
 

@@ -81,15 +81,14 @@ class TextIds:
 
         self.tokenizer = Tokenizer.from_file(tokenizer_path)
         self.parts = PartIds(self.tokenizer.model)
-        with open(tokenizer_path, encoding="utf-8") as f:
-            spec = json.load(f)
-        self.special = [t["content"] for t in spec["added_tokens"]]
-        split = spec["pre_tokenizer"]["pretokenizers"][0]
-        known = [n["type"] for n in spec["normalizer"]["normalizers"]] == ["NFC", "Replace", "Lowercase"] and split["behavior"] == "Removed" and split["invert"]
+        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        normal, pre = (json.loads(x.__getstate__()) if x is not None else {} for x in (self.tokenizer.normalizer, self.tokenizer.pre_tokenizer))
+        split = pre.get("pretokenizers", [{}])[0]
+        known = [n["type"] for n in normal.get("normalizers", ())] == ["NFC", "Replace", "Lowercase"] and split.get("behavior") == "Removed" and split.get("invert")
         kind = lambda k: "".join(re.escape(c) for c in PLAIN if unicodedata.category(c)[0] == k)
         # the vocabulary's pattern with its classes written out for plain characters
         classes = {"\\p{L}": kind("L"), "\\p{N}": kind("N"), "\\s": "\t-\r \x85\xa0"}
-        pattern = split["pattern"]["Regex"]
+        pattern = split["pattern"]["Regex"] if known else ""
         for name, chars in classes.items():
             pattern = pattern.replace(name, chars)
         self.pattern = re.compile(pattern) if known else None

@@ -25,18 +25,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import fresh, join_hot_safe, staged, table
+from gapfill.llm.common import fresh, join_hot_safe, map_in_arrow, staged, table
 from gapfill.llm.components import components
 
 WORDS = 3
 HASH_SEED = 42
 RADIUS = 3
 #: Variants that are unfolded at once, and rows that are read before groups are closed.
-VARIANTS_AT_ONCE = 4_000_000
-ROWS_AT_ONCE = 200_000
+VARIANTS_AT_ONCE = 1_000_000
+ROWS_UNFOLDED = 1000
+ROWS_AT_ONCE = 100_000
 
 
-def fingerprint(text: str | None, words: int = WORDS) -> int:
+def fingerprint(text: str | None, words: int = WORDS, seed: int = HASH_SEED) -> int:
     """Unsigned fingerprint of one text."""
     import xxhash
 
@@ -45,12 +46,12 @@ def fingerprint(text: str | None, words: int = WORDS) -> int:
         return 0
     joined = b" ".join(parts)
     if len(parts) < words:
-        hashes = [xxhash.xxh64_intdigest(joined, HASH_SEED)]
+        hashes = [xxhash.xxh64_intdigest(joined, seed)]
     else:
         ends = np.cumsum([len(p) + 1 for p in parts])
         starts = [0, *ends[: len(parts) - words].tolist()]
         digest = xxhash.xxh64_intdigest
-        hashes = [digest(joined[a:b], HASH_SEED) for a, b in zip(starts, (ends[words - 1 :] - 1).tolist(), strict=True)]
+        hashes = [digest(joined[a:b], seed) for a, b in zip(starts, (ends[words - 1 :] - 1).tolist(), strict=True)]
     total = np.zeros(64, np.int64)
     values = np.array(hashes, dtype=np.uint64).view(np.uint8).reshape(-1, 8)
     for at in range(0, len(values), 65_536):
@@ -72,7 +73,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
                 out[i] = known[text]
             yield pa.record_batch([batch.column(0), pa.array(out.view(np.int64))], names=["doc_id", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fp long")
+    return map_in_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, fp long")
 
 
 def _emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -112,8 +113,8 @@ def meet(key: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     far = home & _parity(fp)
     links_a, links_b = [], []
 
-    def close(rows: np.ndarray, part: tuple[int, int]) -> None:
-        """Unfolds `rows`; of the variants only those with part[0] as remainder by part[1]."""
+    def unfold(rows: np.ndarray, part: tuple[int, int]) -> list[np.ndarray]:
+        """Variants of some rows: who, variant, whether it has two flips; only those with part[0] as remainder by part[1]."""
         h, f = rows[home[rows]], rows[far[rows]]
         away = rows[~home[rows]]
         who = np.concatenate([away, np.repeat(h, 33), np.repeat(f, len(two))])
@@ -124,6 +125,12 @@ def meet(key: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
             # a multiplicative hash, as neighbouring values differ in single bits
             mine = ((variant * u64(0x9E3779B97F4A7C15)) >> u64(40)) % u64(part[1]) == u64(part[0])
             who, variant, role = who[mine], variant[mine], role[mine]
+        return [who, variant, role]
+
+    def close(rows: np.ndarray, part: tuple[int, int]) -> None:
+        """Links the rows that have a variant in common; of a large group one part of the variants at a time."""
+        held = [unfold(rows[at : at + ROWS_UNFOLDED], part) for at in range(0, len(rows), ROWS_UNFOLDED)]
+        who, variant, role = (np.concatenate(x) for x in zip(*held, strict=True))
         place = (group[who] << u64(32)) | variant
         order = np.lexsort((fp[who], role, place))
         who, place, role = who[order], place[order], role[order]
@@ -176,8 +183,8 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def links(distinct: DataFrame) -> DataFrame:
     """Links (a, b) that connect all distinct fingerprints `fp` within the radius."""
-    balls = distinct.select("fp").mapInArrow(_emit, "key long, fp long")
-    return balls.repartition("key").sortWithinPartitions("key").mapInArrow(_meet, "a long, b long")
+    balls = map_in_arrow(distinct.select("fp"), _emit, "key long, fp long")
+    return map_in_arrow(balls.repartition("key").sortWithinPartitions("key"), _meet, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, words: int = WORDS) -> DataFrame:
@@ -203,7 +210,8 @@ def keep_one_of_each(docs: DataFrame, words: int = WORDS) -> DataFrame:
     key = fresh(docs, "kept_id")
     kept = out.filter(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias(key)).agg(F.count("*").alias("rows"))
     kept = staged(kept, "simhash-kept")
-    found = docs.join(kept.filter("rows = 1"), F.col("doc_id") == F.col(key), "left_semi")
+    # one and the same plan at every size: ids grow with the documents, so they are never broadcast
+    found = docs.join(kept.filter("rows = 1").hint("shuffle_hash"), F.col("doc_id") == F.col(key), "left_semi")
     again = kept.filter("rows > 1")
     if not again.isEmpty():  # ids that repeat
         found = found.unionByName(docs.join(again, F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id"]))
@@ -212,6 +220,130 @@ def keep_one_of_each(docs: DataFrame, words: int = WORDS) -> DataFrame:
     return found
 
 
+#: Candidates of `keep_distinct`: fingerprints of single words under these seeds, which move little when few words change.
+CANDIDATE_SEEDS = (42, 43)
+SHINGLE = 5
+SIMILARITY = 0.8
+#: Members of a candidate group that one task compares; larger groups are split and their survivors compared again.
+GROUP_PART = 500
+
+
+def shingles(text: str | None, words: int = SHINGLE) -> np.ndarray:
+    """Sorted distinct hashes of the word shingles of a text (of the whole sequence, if it is shorter)."""
+    import xxhash
+
+    parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not parts:
+        return np.empty(0, np.uint64)
+    known: dict[bytes, int] = {}
+    for p in set(parts):
+        known[p] = xxhash.xxh64_intdigest(p)
+    h = np.array([known[p] for p in parts], np.uint64)
+    n = min(words, len(h))
+    out = np.zeros(len(h) - n + 1, np.uint64)
+    for k in range(n):  # each place in the shingle has a multiplier of its own
+        out = (out + h[k : len(h) - n + 1 + k]) * np.uint64(0x9E3779B97F4A7C15 + 2 * k)
+        out ^= out >> np.uint64(31)
+    return np.unique(out)
+
+
+def similar(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> bool:
+    """Whether the Jaccard similarity of two sets of hashes is at least `least`; two empty sets are equal."""
+    small, large = sorted((len(a), len(b)))
+    if small < least * large:
+        return False
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both >= least * (small + large - both)
+
+
+def _thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows sorted by group (last columns: text, group, part) those that are not similar to a row kept before in their group."""
+    group, kept = None, []
+    for batch in batches:
+        texts, groups, parts = (batch.column(batch.num_columns - k) for k in (3, 2, 1))
+        keep = []
+        for text, g, part in zip(texts, groups.to_pylist(), parts.to_pylist(), strict=True):
+            if (g, part) != group:
+                group, kept = (g, part), []
+            mine = shingles(text.as_py())
+            new = not any(similar(mine, other) for other in kept)
+            if new:
+                kept.append(mine)
+            keep.append(new)
+        yield batch.filter(pa.array(keep, pa.bool_()))
+
+
+def candidate_groups(docs: DataFrame) -> DataFrame:
+    """id, group, size: texts (by their least doc_id) that fingerprints under any of the seeds link, directly or through others."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            known: dict = {}
+            rows = []
+            for text in batch.column(3):
+                text = text.as_py()
+                if text not in known:
+                    known[text] = [fingerprint(text, 1, s) for s in CANDIDATE_SEEDS]
+                rows.append(known[text])
+            prints = np.array(rows, np.uint64).reshape(-1, len(CANDIDATE_SEEDS)).view(np.int64)
+            yield pa.record_batch([*batch.columns[:3], *(pa.array(np.ascontiguousarray(prints[:, k])) for k in range(len(CANDIDATE_SEEDS)))], names=[*batch.schema.names[:3], *names])
+
+    names = [f"fp{k}" for k in range(len(CANDIDATE_SEEDS))]
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    rows = docs.filter(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.xxhash64(text).alias("t1"), F.xxhash64(text, F.lit(1)).alias("t2"), text.alias("text"))
+    prints = map_in_arrow(rows, run, "id long, t1 long, t2 long, " + ", ".join(f"{n} long" for n in names))
+    texts = staged(prints.groupBy("t1", "t2").agg(F.min("id").alias("id"), *[F.first(n).alias(n) for n in names]), "near-texts")
+    edges = None
+    for n in names:
+        prints_of = texts.select("id", F.col(n).alias("fp"))
+        distinct = prints_of.groupBy("fp").agg(F.count("*").alias("members"), F.min("id").alias("first_id"))
+        distinct = staged(distinct, "near-distinct")
+        roots = staged(components(links(distinct)).withColumnRenamed("node", "fp"), "near-roots")
+        named = distinct.join(roots, "fp").groupBy("root").agg(F.min("first_id").alias("leader"))
+        leaders = distinct.join(roots.join(named, "root"), "fp", "left").select("fp", "members", F.coalesce("leader", "first_id").alias("leader"))
+        leaders = staged(leaders, "near-leaders")
+        found = join_hot_safe(prints_of, leaders, "fp", "members", 1000, "inner").select(F.col("id").alias("a"), F.col("leader").alias("b")).filter("a <> b")
+        edges = found if edges is None else edges.unionByName(found)
+    groups = staged(components(staged(edges, "near-edges")), "near-groups")
+    sizes = groups.groupBy("root").agg(F.count("*").alias("size"))
+    grouped = join_hot_safe(groups, sizes, "root", "size", 1000, "inner").select(F.col("node").alias("id"), F.col("root").alias("group"), "size")
+    alone = texts.select("id").join(grouped.select("id"), "id", "left_anti").select("id", F.col("id").alias("group"), F.lit(1).cast("long").alias("size"))
+    return staged(grouped.unionByName(alone), "near-candidates")
+
+
+def keep_distinct(docs: DataFrame) -> DataFrame:
+    """The rows of `docs` that are no copy of a kept row: SimHash finds candidates, five-word shingles at a Jaccard similarity of 0.8 decide.
+
+    Of equal texts the least doc_id stays. In a candidate group documents are taken in the order of their ids and stay unless
+    they are similar to one that stayed before; large groups are first thinned in parts. Rows without an id stay; rows
+    that repeat an id with an equal text go.
+    """
+    groups = candidate_groups(docs)
+    key, group, part, size, text = (fresh(docs, n) for n in ("near_id", "near_group", "near_part", "near_size", "near_text"))
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    side = groups.select(F.col("id").alias(key), F.col("group").alias(group), F.col("size").alias(size)).hint("shuffle_hash")
+    named = docs.filter(F.col("doc_id").isNotNull()).join(side, F.col("doc_id") == F.col(key))
+    named = staged(named.drop(key).withColumn(text, F.coalesce(F.col("text").cast("string"), F.lit(""))), "near-rows")
+    alone, several = named.filter(F.col(size) == 1), named.filter(F.col(size) > 1)
+
+    def thinned(rows: DataFrame, parts) -> DataFrame:
+        rows = rows.withColumn(part, parts).select(*columns, size, text, group, part)
+        return map_in_arrow(rows.repartition(group, part).sortWithinPartitions(group, part, "doc_id"), _thin, rows.schema)
+
+    parts = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col(size) / GROUP_PART)).cast("long")
+    first = staged(thinned(several, parts), "near-thinned")
+    whole = first.filter(F.col(size) <= GROUP_PART)
+    split = thinned(first.filter(F.col(size) > GROUP_PART).drop(part), F.lit(0).cast("long"))
+    out = alone.select(*columns).unionByName(whole.select(*columns)).unionByName(split.select(*columns))
+    # an id that stands on several rows with one text
+    twice = docs.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(key))
+    twice = staged(twice, "near-twice")
+    if not twice.isEmpty():
+        again = out.join(twice, F.col("doc_id") == F.col(key), "left_semi").dropDuplicates(["doc_id", "text"])
+        out = out.join(twice, F.col("doc_id") == F.col(key), "left_anti").unionByName(again)
+    return out.unionByName(docs.filter(F.col("doc_id").isNull()).select(*columns))
+
+
 def op4_simhash_ball(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = near_duplicates(table(spark, sf_dir, "documents"))
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
