@@ -1,7 +1,7 @@
 """A training corpus from raw documents, in five stages that each call one operator.
 
 Language ID drops what it cannot read, line deduplication takes boilerplate lines out, near-duplicate search
-keeps one document of each group, mixing repeats or leaves out documents so that sources meet
+keeps one document of each group of copies, mixing repeats or leaves out documents so that sources meet
 their weights, and packing lays the token ids of the rest into training sequences.
 """
 
@@ -25,7 +25,7 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash.keep_one_of_each(docs)
+    return simhash.keep_distinct(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -83,6 +83,44 @@ def test_documents(spark, tmp_path):
     assert simhash.near_duplicates(df.limit(0)).collect() == [] and simhash.keep_one_of_each(df.limit(0)).collect() == []
 
 
+def jaccard(a, b):
+    sets = []
+    for t in (a, b):
+        w = (t or "").encode().lower().split()
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+    return 1.0 if not sets[0] | sets[1] else len(sets[0] & sets[1]) / len(sets[0] | sets[1])
+
+
+def test_copies_go_and_others_stay(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "GROUP_PART", 4)
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(r.randint(2, 5)))
+    base = [[word() for _ in range(r.randint(150, 400))] for _ in range(12)]
+    rows = [(100 * k, " ".join(b)) for k, b in enumerate(base)]
+    for k, b in enumerate(base):
+        for v in range(1, 12):
+            c = list(b)
+            for _ in range(v % 4):
+                c[r.randrange(len(c))] = word()
+            rows.append((100 * k + v, " ".join(c)))
+        half = b[: len(b) // 2] + [word() for _ in range(len(b) // 2)]
+        rows.append((100 * k + 50, " ".join(half)))
+    rows += [(5000, None), (5001, ""), (5002, "short one"), (5003, "Short  one"), (None, rows[0][1]), (0, rows[0][1])]
+    r.shuffle(rows)
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 as id", "'x' as group", "2 as size")
+    out = simhash.keep_distinct(df)
+    assert out.columns == df.columns
+    kept = sorted(((x.doc_id, x.text) for x in out.collect() if x.doc_id is not None), key=str)
+    texts = dict(rows)
+    for i, (a, ta) in enumerate(kept):
+        assert all(jaccard(ta, tb) < 0.8 for _, tb in kept[i + 1 :]), a
+    gone = {i for i, _ in rows if i is not None} - {i for i, _ in kept}
+    assert all(max(jaccard(texts[i], t) for _, t in kept) >= 0.8 for i in gone)
+    assert {100 * k for k in range(12)} | {100 * k + 50 for k in range(12)} <= {i for i, _ in kept} and len(kept) == 26
+    assert sum(x.doc_id is None for x in out.collect()) == 1
+    assert simhash.keep_distinct(df.limit(0)).collect() == []
+
+
 def test_components_of_long_chains_and_stars(spark, monkeypatch):
     monkeypatch.setattr(components, "FOREST_NODES", 50)
     monkeypatch.setattr(components, "HOT_NODE", 20)
