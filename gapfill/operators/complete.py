@@ -38,6 +38,7 @@ class Options:
     preempt: str = "after"  # or "before", "none"
     own_overrides: bool = True
     prune: bool = True
+    trim: bool = False  # leave out classes from which the target cannot be reached at all
     max_len: int | None = None
     max_rows: int | None = None
     registry: KindRegistry | None = None
@@ -151,6 +152,10 @@ def search(exprs: DataFrame, graph: SchemaGraph, options: Options | None = None,
     frontier, found, labels, round_ = seed(exprs, graph), [], None, 0
     prune = options.prune and options.preempt != "before"
     tier, length = ranked(options)
+    useful = None
+    if options.trim and not options.target_node:
+        useful = useful_classes(graph, exprs).withColumnRenamed("class_id", "node")
+        useful = F.broadcast(useful) if useful.count() <= BROADCAST_EXPRESSIONS else useful
     while True:
         round_ += 1
         step = durable(expand(frontier, graph, options), f"round-{round_}")
@@ -162,6 +167,8 @@ def search(exprs: DataFrame, graph: SchemaGraph, options: Options | None = None,
             new = found[-1].select("query_id", tier.alias("tier"), length.alias("length")).distinct()
             labels = new if labels is None else labels.unionByName(new)
         frontier = step.filter("not sink")
+        if useful is not None:
+            frontier = frontier.join(useful, ["target", "node"], "left_semi").select(*step.columns)
         if options.max_len is not None:
             frontier = frontier.filter(F.size("edges") < options.max_len)
         if prune and labels is not None:
@@ -266,10 +273,13 @@ def complete_batch(log: DataFrame, graph: SchemaGraph, options: Options | None =
     return log.join(done, ["root", "target"], "left")
 
 
-def useful_classes(graph: SchemaGraph, targets: list[str]) -> DataFrame:
+def useful_classes(graph: SchemaGraph, targets: DataFrame | list[str]) -> DataFrame:
     """(target, class_id): classes from which an edge of that name can be reached at all, by backward closure."""
+    if isinstance(targets, list):
+        targets = graph.edges.sparkSession.createDataFrame([(t,) for t in targets], "target string")
     e = graph.joinable_edges().select("src_id", "dst_id", "name")
-    known = durable(graph.edges.filter(F.col("name").isin(targets)).select(F.col("name").alias("target"), F.col("src_id").alias("class_id")).distinct(), "useful")
+    start = targets.select("target").distinct().join(e, F.col("target") == F.col("name"))
+    known = durable(start.select("target", F.col("src_id").alias("class_id")).distinct(), "useful")
     n = known.count()
     while True:
         more = known.join(e, F.col("class_id") == F.col("dst_id")).select("target", F.col("src_id").alias("class_id"))

@@ -86,7 +86,10 @@ def last_approvals(approvals: DataFrame) -> DataFrame:
 
 
 def approvals_stream(approvals: DataFrame, watermark: str = WATERMARK) -> DataFrame:
-    """The same for a stream in update mode, kept in a state of one row for each user and expression."""
+    """The same for a stream in update mode, kept in a state of one row for each user and expression.
+
+    Arbitrary state needs the RocksDB store, which is set for the session's next streaming queries.
+    """
     import pandas as pd
     from pyspark.sql.streaming import StatefulProcessor
 
@@ -107,6 +110,7 @@ def approvals_stream(approvals: DataFrame, watermark: str = WATERMARK) -> DataFr
         def close(self) -> None:
             pass
 
+    approvals.sparkSession.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     keyed = approvals.withWatermark("ts", watermark).groupBy("user_id", "query_id")
     return keyed.transformWithStateInPandas(Last(), "user_id long, query_id string, path string, ts timestamp", "update", "None")
 

@@ -134,6 +134,7 @@ def test_modes_agree_on_commerce_and_brute_force_costs_most(spark):
     assert got(dfs.traverse(df, g, o, "dfs").filter("path is not null")) <= want
     counters = measures.search_counters(df, g, o).groupBy("mode").agg(F.sum("calls").alias("n")).collect()
     calls = {r["mode"]: r.n for r in counters}
+    assert got(c.complete(df, g, Options(e=2, trim=True))) == want
     assert calls["brute"] >= calls["exact"] >= calls["dfs"] >= 10 and calls["alg1"] <= calls["dfs"]
 
 

@@ -77,6 +77,9 @@ def test_last_approval_of_each_user(spark, tmp_path):
     assert {r.version for r in q.version_at(df, versions).collect()} == {"v2"}
     df.coalesce(1).write.parquet(f"{tmp_path}/in")
     stream = spark.readStream.schema(df.schema).parquet(f"{tmp_path}/in")
+    state = q.approvals_stream(stream).writeStream.format("memory").queryName("approvals").outputMode("update").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+    state.awaitTermination(60)
+    assert {(r.user_id, r.query_id, r.path) for r in spark.table("approvals").collect()} == {(1, "Q1", "b"), (2, "Q1", "a"), (1, "Q2", "c")}
     s = q.sink(stream, f"{tmp_path}/out", f"{tmp_path}/check")
     s.awaitTermination(60)
     assert spark.read.parquet(f"{tmp_path}/out").count() == 4
