@@ -14,7 +14,6 @@ an empty table gives no rows; extra columns take no part; texts of any length ar
 
 from __future__ import annotations
 
-import functools
 import hashlib
 import struct
 import zlib
@@ -591,15 +590,20 @@ def encode(px: np.ndarray, transforms: tuple[str, ...] = (), block_bits: int = 2
     return _container(out.bytes())
 
 
-@functools.cache
+_FLAT_CODES: list[tuple[int, int]] = []
+
+
 def _flat_codes() -> tuple[int, int]:
     """The bits, and their number, of: no transform, no colour cache, one set of codes of eight bits."""
+    if _FLAT_CODES:
+        return _FLAT_CODES[0]
     out = BitWriter()
     out.write(0, 3)
     for size in (280, 256, 256, 256):
         write_code(out, [8] * 256 + [0] * (size - 256))
     write_code(out, [1] + [0] * 39)
-    return out.value, out.n
+    _FLAT_CODES.append((out.value, out.n))
+    return _FLAT_CODES[0]
 
 
 def store(payload: bytes) -> bytes:
