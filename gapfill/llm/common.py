@@ -44,6 +44,14 @@ def staged(df: DataFrame, name: str, partition_by: str | None = None) -> DataFra
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets go of the shuffle files of finished steps: Spark deletes them once the driver has collected what refers to them."""
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def broadcast_if_small(df: DataFrame, rows: int, most: int = 200_000) -> DataFrame:
     """A broadcast hint if `rows`, counted beforehand, is within `most`; else Spark's own choice."""
     return F.broadcast(df) if rows <= most else df

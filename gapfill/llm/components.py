@@ -18,8 +18,8 @@ from gapfill.llm.common import join_hot_safe, map_in_arrow, staged
 
 #: Distinct nodes of the edges that one forest is built from, before it is handed on.
 FOREST_NODES = 1_000_000
-#: A node with so many neighbours is joined by broadcast.
-HOT_NODE = 20_000
+#: A node with at least this share of all edge ends is joined by broadcast, so there can be no more than so many of them.
+MOST_HOT_NODES = 200
 
 
 def forest(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -68,13 +68,13 @@ def _state(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
 
-def _star(edges: DataFrame, wide: bool) -> DataFrame:
+def _star(edges: DataFrame, wide: bool, n_edges: int) -> DataFrame:
     """Wide: neighbours above a node go to its least neighbour. Narrow: those below it, and itself."""
     turned = edges.select(F.col("v").alias("u"), F.col("u").alias("v"))
     around = edges.unionByName(turned) if wide else edges  # edges point from the larger to the smaller node
     least = staged(around.groupBy("u").agg(F.min("v").alias("least"), F.count("*").alias("degree")), "star-least")
     least = least.withColumn("least", F.least("u", "least"))
-    joined = join_hot_safe(around, least, "u", "degree", HOT_NODE, "inner")
+    joined = join_hot_safe(around, least, "u", "degree", 2 * n_edges // MOST_HOT_NODES + 1, "inner")
     if wide:
         moved = joined.filter(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("least").alias("v"))
     else:
@@ -89,7 +89,7 @@ def components(edges: DataFrame) -> DataFrame:
     edges = staged(map_in_arrow(edges, _forests, "u long, v long").distinct(), "star-edges")
     state = _state(edges)
     while True:
-        edges = _star(_star(edges, wide=True), wide=False)
+        edges = _star(_star(edges, True, state[0]), False, state[0])
         now = _state(edges)
         if now == state:
             break

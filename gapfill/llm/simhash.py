@@ -18,6 +18,7 @@ component that has another id; repeated rows stay separate rows; extra columns t
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import fresh, join_hot_safe, map_in_arrow, staged, table
+from gapfill.llm.common import fresh, join_hot_safe, map_in_arrow, release, staged, table
 from gapfill.llm.components import components
 
 WORDS = 3
@@ -37,26 +38,45 @@ ROWS_UNFOLDED = 1000
 ROWS_AT_ONCE = 100_000
 
 
-def fingerprint(text: str | None, words: int = WORDS, seed: int = HASH_SEED) -> int:
-    """Unsigned fingerprint of one text."""
+def shingle_hashes(text: str | None, words: int = WORDS) -> np.ndarray:
+    """XXH64 of every word shingle, repeats included."""
     import xxhash
 
     parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not parts:
-        return 0
+        return np.empty(0, np.uint64)
     joined = b" ".join(parts)
     if len(parts) < words:
-        hashes = [xxhash.xxh64_intdigest(joined, seed)]
-    else:
-        ends = np.cumsum([len(p) + 1 for p in parts])
-        starts = [0, *ends[: len(parts) - words].tolist()]
-        digest = xxhash.xxh64_intdigest
-        hashes = [digest(joined[a:b], seed) for a, b in zip(starts, (ends[words - 1 :] - 1).tolist(), strict=True)]
+        return np.array([xxhash.xxh64_intdigest(joined, HASH_SEED)], np.uint64)
+    ends = np.cumsum([len(p) + 1 for p in parts])
+    starts = [0, *ends[: len(parts) - words].tolist()]
+    digest = xxhash.xxh64_intdigest
+    return np.array([digest(joined[a:b], HASH_SEED) for a, b in zip(starts, (ends[words - 1 :] - 1).tolist(), strict=True)], np.uint64)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
     total = np.zeros(64, np.int64)
-    values = np.array(hashes, dtype=np.uint64).view(np.uint8).reshape(-1, 8)
+    values = hashes.view(np.uint8).reshape(-1, 8)
     for at in range(0, len(values), 65_536):
         total += np.unpackbits(values[at : at + 65_536], axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * total > len(hashes), bitorder="little").view(np.uint64)[0])
+    return int(np.packbits(2 * total > len(hashes), bitorder="little").view(np.uint64)[0]) if len(hashes) else 0
+
+
+def fingerprint(text: str | None, words: int = WORDS) -> int:
+    """Unsigned fingerprint of one text."""
+    return majority(shingle_hashes(text, words))
+
+
+def fingerprint_family(text: str | None, n: int) -> list[int]:
+    """The fingerprint and n - 1 others, whose hashes follow from the first by mixing."""
+    h = shingle_hashes(text)
+    out = [majority(h)]
+    for k in range(1, n):
+        m = (h ^ np.uint64(0x9E3779B97F4A7C15 * k % 2**64)) * np.uint64(0xD6E8FEB86659FD93)
+        m = (m ^ (m >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+        out.append(majority(m ^ (m >> np.uint64(29))))
+    return out
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
@@ -200,7 +220,7 @@ def group_fingerprints(prints: DataFrame) -> DataFrame:
     classes = distinct.join(roots.join(named, "root"), "fp", "left")
     classes = classes.select("fp", "members", F.coalesce("component_id", "first_id").alias("component_id"))
     classes = staged(classes, "simhash-classes")
-    hot = max(1000, classes.agg(F.sum("members")).first()[0] or 0) // 200 + 1
+    hot = (classes.agg(F.sum("members")).first()[0] or 0) // 200 + 1
     return join_hot_safe(prints, classes, "fp", "members", hot).select("doc_id", "fp", "component_id")
 
 
@@ -220,8 +240,8 @@ def keep_one_of_each(docs: DataFrame, words: int = WORDS) -> DataFrame:
     return found
 
 
-#: Candidates of `keep_distinct`: fingerprints of single words under these seeds, which move little when few words change.
-CANDIDATE_SEEDS = (42, 43)
+#: Fingerprints of different hashes by which `keep_distinct` finds candidates; what one misses by a few bits another may link.
+FAMILY = 3
 SHINGLE = 5
 SIMILARITY = 0.8
 #: Members of a candidate group that one task compares; larger groups are split and their survivors compared again.
@@ -247,34 +267,50 @@ def shingles(text: str | None, words: int = SHINGLE) -> np.ndarray:
     return np.unique(out)
 
 
-def similar(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> bool:
-    """Whether the Jaccard similarity of two sets of hashes is at least `least`; two empty sets are equal."""
-    small, large = sorted((len(a), len(b)))
-    if small < least * large:
-        return False
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both >= least * (small + large - both)
+class Kept:
+    """Sets of hashes with an index by hash, so that a new set is compared with all of them by counting common hashes."""
+
+    def __init__(self):
+        self.sizes: list[int] = []
+        self.having: dict[int, array] = {}
+
+    def add(self, hashes: np.ndarray) -> None:
+        for h in hashes.tolist():
+            self.having.setdefault(h, array("I")).append(len(self.sizes))
+        self.sizes.append(len(hashes))
+
+    def similar(self, hashes: np.ndarray, least: float = SIMILARITY) -> bool:
+        """Whether any set has a Jaccard similarity of at least `least`; two empty sets are equal."""
+        if not len(hashes):
+            return 0 in self.sizes
+        hits = [np.frombuffer(self.having[h], np.uint32) for h in hashes.tolist() if h in self.having]
+        if not hits:
+            return False
+        both = np.bincount(np.concatenate(hits))
+        which = np.flatnonzero(both)
+        both = both[which]
+        return bool((both >= least * (np.array(self.sizes)[which] + len(hashes) - both)).any())
 
 
 def _thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of rows sorted by group (last columns: text, group, part) those that are not similar to a row kept before in their group."""
-    group, kept = None, []
+    group, kept = None, Kept()
     for batch in batches:
         texts, groups, parts = (batch.column(batch.num_columns - k) for k in (3, 2, 1))
         keep = []
         for text, g, part in zip(texts, groups.to_pylist(), parts.to_pylist(), strict=True):
             if (g, part) != group:
-                group, kept = (g, part), []
+                group, kept = (g, part), Kept()
             mine = shingles(text.as_py())
-            new = not any(similar(mine, other) for other in kept)
+            new = not kept.similar(mine)
             if new:
-                kept.append(mine)
+                kept.add(mine)
             keep.append(new)
         yield batch.filter(pa.array(keep, pa.bool_()))
 
 
 def candidate_groups(docs: DataFrame) -> DataFrame:
-    """id, group, size: texts (by their least doc_id) that fingerprints under any of the seeds link, directly or through others."""
+    """id, group, size: texts (by their least doc_id) that any of the fingerprints links, directly or through others."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -283,16 +319,18 @@ def candidate_groups(docs: DataFrame) -> DataFrame:
             for text in batch.column(3):
                 text = text.as_py()
                 if text not in known:
-                    known[text] = [fingerprint(text, 1, s) for s in CANDIDATE_SEEDS]
+                    known[text] = fingerprint_family(text, FAMILY)
                 rows.append(known[text])
-            prints = np.array(rows, np.uint64).reshape(-1, len(CANDIDATE_SEEDS)).view(np.int64)
-            yield pa.record_batch([*batch.columns[:3], *(pa.array(np.ascontiguousarray(prints[:, k])) for k in range(len(CANDIDATE_SEEDS)))], names=[*batch.schema.names[:3], *names])
+            prints = np.array(rows, np.uint64).reshape(-1, FAMILY).view(np.int64)
+            yield pa.record_batch([*batch.columns[:3], *(pa.array(np.ascontiguousarray(prints[:, k])) for k in range(FAMILY))], names=[*batch.schema.names[:3], *names])
 
-    names = [f"fp{k}" for k in range(len(CANDIDATE_SEEDS))]
+    names = [f"fp{k}" for k in range(FAMILY)]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     rows = docs.filter(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.xxhash64(text).alias("t1"), F.xxhash64(text, F.lit(1)).alias("t2"), text.alias("text"))
     prints = map_in_arrow(rows, run, "id long, t1 long, t2 long, " + ", ".join(f"{n} long" for n in names))
+    # keys of at least this many rows are broadcast in joins: 200 at most, whatever the corpus
     texts = staged(prints.groupBy("t1", "t2").agg(F.min("id").alias("id"), *[F.first(n).alias(n) for n in names]), "near-texts")
+    hot = texts.count() // 200 + 1
     edges = None
     for n in names:
         prints_of = texts.select("id", F.col(n).alias("fp"))
@@ -302,11 +340,13 @@ def candidate_groups(docs: DataFrame) -> DataFrame:
         named = distinct.join(roots, "fp").groupBy("root").agg(F.min("first_id").alias("leader"))
         leaders = distinct.join(roots.join(named, "root"), "fp", "left").select("fp", "members", F.coalesce("leader", "first_id").alias("leader"))
         leaders = staged(leaders, "near-leaders")
-        found = join_hot_safe(prints_of, leaders, "fp", "members", 1000, "inner").select(F.col("id").alias("a"), F.col("leader").alias("b")).filter("a <> b")
+        found = join_hot_safe(prints_of, leaders, "fp", "members", hot, "inner").select(F.col("id").alias("a"), F.col("leader").alias("b")).filter("a <> b")
+        found = staged(found, "near-found")
+        release(docs.sparkSession)
         edges = found if edges is None else edges.unionByName(found)
-    groups = staged(components(staged(edges, "near-edges")), "near-groups")
+    groups = staged(components(edges), "near-groups")
     sizes = groups.groupBy("root").agg(F.count("*").alias("size"))
-    grouped = join_hot_safe(groups, sizes, "root", "size", 1000, "inner").select(F.col("node").alias("id"), F.col("root").alias("group"), "size")
+    grouped = join_hot_safe(groups, sizes, "root", "size", hot, "inner").select(F.col("node").alias("id"), F.col("root").alias("group"), "size")
     alone = texts.select("id").join(grouped.select("id"), "id", "left_anti").select("id", F.col("id").alias("group"), F.lit(1).cast("long").alias("size"))
     return staged(grouped.unionByName(alone), "near-candidates")
 
@@ -323,17 +363,18 @@ def keep_distinct(docs: DataFrame) -> DataFrame:
     columns = [F.col(f"`{c}`") for c in docs.columns]
     side = groups.select(F.col("id").alias(key), F.col("group").alias(group), F.col("size").alias(size)).hint("shuffle_hash")
     named = docs.filter(F.col("doc_id").isNotNull()).join(side, F.col("doc_id") == F.col(key))
-    named = staged(named.drop(key).withColumn(text, F.coalesce(F.col("text").cast("string"), F.lit(""))), "near-rows")
+    named = staged(named.drop(key), "near-rows")
+    release(docs.sparkSession)
     alone, several = named.filter(F.col(size) == 1), named.filter(F.col(size) > 1)
 
     def thinned(rows: DataFrame, parts) -> DataFrame:
-        rows = rows.withColumn(part, parts).select(*columns, size, text, group, part)
-        return map_in_arrow(rows.repartition(group, part).sortWithinPartitions(group, part, "doc_id"), _thin, rows.schema)
+        rows = rows.withColumn(part, parts).withColumn(text, F.coalesce(F.col("text").cast("string"), F.lit(""))).select(*columns, size, text, group, part)
+        return map_in_arrow(rows.repartition(group, part).sortWithinPartitions(group, part, "doc_id"), _thin, rows.schema).drop(text, part)
 
     parts = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col(size) / GROUP_PART)).cast("long")
     first = staged(thinned(several, parts), "near-thinned")
     whole = first.filter(F.col(size) <= GROUP_PART)
-    split = thinned(first.filter(F.col(size) > GROUP_PART).drop(part), F.lit(0).cast("long"))
+    split = thinned(first.filter(F.col(size) > GROUP_PART), F.lit(0).cast("long"))
     out = alone.select(*columns).unionByName(whole.select(*columns)).unionByName(split.select(*columns))
     # an id that stands on several rows with one text
     twice = docs.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(key))
