@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gapfill.functions.kinds import DEFAULT_ORDER, ISA, KindRegistry
@@ -158,8 +158,11 @@ def search(exprs: DataFrame, graph: SchemaGraph, options: Options | None = None,
         useful = F.broadcast(useful) if useful.count() <= BROADCAST_EXPRESSIONS else useful
     while True:
         round_ += 1
-        step = durable(expand(frontier, graph, options), f"round-{round_}")
-        made, hits = step.agg(F.count("*"), F.count(F.when(F.col("found"), 1))).first()
+        # counted while it is written, without a job of its own
+        seen = Observation(f"round-{round_}")
+        step = expand(frontier, graph, options).observe(seen, F.count(F.lit(1)).alias("made"), F.count(F.when(F.col("found"), 1)).alias("hits"))
+        step = durable(step, f"round-{round_}")
+        made, hits = seen.get["made"], seen.get["hits"]
         if not made:
             break
         if hits:
