@@ -240,11 +240,16 @@ def keep_one_of_each(docs: DataFrame, words: int = WORDS) -> DataFrame:
     return found
 
 
-#: Fingerprints of different hashes by which `keep_distinct` finds candidates; what one misses by a few bits another may link.
+#: Fingerprints of different hashes by which `keep_distinct` finds candidates.
 FAMILY = 3
 SHINGLE = 5
 SIMILARITY = 0.8
-#: Members of a candidate group that one task compares; larger groups are split and their survivors compared again.
+#: Least hashes of the shingles join texts that agree in all `BAND` of any of `BANDS` bands: of pairs at a Jaccard similarity of 0.8
+#: (1 - 0.8 ** 6) ** 50 = 2.5e-7 are missed, of more similar ones fewer, whatever their fingerprints.
+BANDS = 50
+BAND = 6
+SHINGLES_AT_ONCE = 4096
+#: Members of a candidate group that one task compares with each other; larger groups are split and their survivors compared again.
 GROUP_PART = 500
 
 
@@ -267,6 +272,63 @@ def shingles(text: str | None, words: int = SHINGLE) -> np.ndarray:
     return np.unique(out)
 
 
+_MULTIPLIERS = np.random.default_rng(HASH_SEED).integers(0, 2**32, BANDS * BAND, dtype=np.uint32) | np.uint32(1)
+_PLACES = np.random.default_rng(HASH_SEED + 1).integers(0, 2**63, (BANDS, BAND), dtype=np.uint64) | np.uint64(1)
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xD6E8FEB86659FD93)
+    return x ^ (x >> np.uint64(32))
+
+
+def band_keys(hashes: np.ndarray) -> np.ndarray:
+    """One key for each band of least hashes; none for an empty set, all of which are one text or have no word."""
+    if not len(hashes):
+        return np.empty(0, np.uint64)
+    short = (hashes >> np.uint64(32)).astype(np.uint32)
+    least = np.full(BANDS * BAND, 2**32 - 1, np.uint32)
+    for at in range(0, len(short), SHINGLES_AT_ONCE):
+        np.minimum(least, (_MULTIPLIERS[:, None] * short[at : at + SHINGLES_AT_ONCE]).min(axis=1), out=least)
+    mixed = _mixed((least.reshape(BANDS, BAND) + np.uint64(1)) * _PLACES)
+    return _mixed(mixed.sum(axis=1, dtype=np.uint64) + np.arange(BANDS, dtype=np.uint64))
+
+
+def _spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """key, id of (id, keys). Of the texts of a batch with a key in common only the first goes under it; they meet under a key of their own."""
+    for batch in batches:
+        lists = batch.column(1)
+        sizes = np.diff(lists.offsets.to_numpy())
+        ids = np.repeat(batch.column(0).to_numpy(), sizes)
+        keys = lists.flatten().to_numpy().view(np.uint64)
+        order = np.lexsort((ids, keys))
+        keys, ids = keys[order], ids[order]
+        if not len(keys):
+            continue
+        first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+        size = np.diff(np.r_[first, len(keys)])
+        several = np.repeat(size > 1, size)
+        leader = np.repeat(ids[first], size)
+        own = _mixed(keys[several] + leader[several].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        yield pa.record_batch([pa.array(np.r_[keys[first], own].view(np.int64)), pa.array(np.r_[ids[first], ids[several]])], names=["key", "id"])
+
+
+def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(a, b): each id of rows sorted by key with the first id of its key."""
+    last = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        key, a = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        leaders = a[first].copy()
+        if last is not None and last[0] == key[0]:
+            leaders[0] = last[1]
+        b = np.repeat(leaders, np.diff(np.r_[first, len(key)]))
+        last = key[-1], b[-1]
+        linked = a != b
+        yield pa.record_batch([pa.array(a[linked]), pa.array(b[linked])], names=["a", "b"])
+
+
 class Kept:
     """Sets of hashes with an index by hash, so that a new set is compared with all of them by counting common hashes."""
 
@@ -310,7 +372,7 @@ def _thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def candidate_groups(docs: DataFrame) -> DataFrame:
-    """id, group, size: texts (by their least doc_id) that any of the fingerprints links, directly or through others."""
+    """id, group, size: texts (by their least doc_id) that any of the fingerprints or bands links, directly or through others."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -319,19 +381,24 @@ def candidate_groups(docs: DataFrame) -> DataFrame:
             for text in batch.column(3):
                 text = text.as_py()
                 if text not in known:
-                    known[text] = fingerprint_family(text, FAMILY)
+                    known[text] = fingerprint_family(text, FAMILY), band_keys(shingles(text))
                 rows.append(known[text])
-            prints = np.array(rows, np.uint64).reshape(-1, FAMILY).view(np.int64)
-            yield pa.record_batch([*batch.columns[:3], *(pa.array(np.ascontiguousarray(prints[:, k])) for k in range(FAMILY))], names=[*batch.schema.names[:3], *names])
+            prints = np.array([r[0] for r in rows], np.uint64).reshape(-1, FAMILY).view(np.int64)
+            offsets = np.cumsum([0, *(len(r[1]) for r in rows)]).astype(np.int32)
+            keys = np.concatenate([np.empty(0, np.uint64), *(r[1] for r in rows)]).view(np.int64)
+            columns = [*(pa.array(np.ascontiguousarray(prints[:, k])) for k in range(FAMILY)), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys))]
+            yield pa.record_batch([*batch.columns[:3], *columns], names=[*batch.schema.names[:3], *names, "keys"])
 
     names = [f"fp{k}" for k in range(FAMILY)]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     rows = docs.filter(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.xxhash64(text).alias("t1"), F.xxhash64(text, F.lit(1)).alias("t2"), text.alias("text"))
-    prints = map_in_arrow(rows, run, "id long, t1 long, t2 long, " + ", ".join(f"{n} long" for n in names))
+    prints = map_in_arrow(rows, run, "id long, t1 long, t2 long, " + ", ".join(f"{n} long" for n in names) + ", keys array<long>")
     # keys of at least this many rows are broadcast in joins: 200 at most, whatever the corpus
-    texts = staged(prints.groupBy("t1", "t2").agg(F.min("id").alias("id"), *[F.first(n).alias(n) for n in names]), "near-texts")
+    texts = staged(prints.groupBy("t1", "t2").agg(F.min("id").alias("id"), *[F.first(n).alias(n) for n in [*names, "keys"]]), "near-texts")
     hot = texts.count() // 200 + 1
-    edges = None
+    spread = map_in_arrow(texts.select("id", "keys"), _spread, "key long, id long")
+    edges = staged(map_in_arrow(spread.repartition("key").sortWithinPartitions("key", "id"), _stars, "a long, b long"), "near-found")
+    release(docs.sparkSession)
     for n in names:
         prints_of = texts.select("id", F.col(n).alias("fp"))
         distinct = prints_of.groupBy("fp").agg(F.count("*").alias("members"), F.min("id").alias("first_id"))
@@ -343,7 +410,7 @@ def candidate_groups(docs: DataFrame) -> DataFrame:
         found = join_hot_safe(prints_of, leaders, "fp", "members", hot, "inner").select(F.col("id").alias("a"), F.col("leader").alias("b")).filter("a <> b")
         found = staged(found, "near-found")
         release(docs.sparkSession)
-        edges = found if edges is None else edges.unionByName(found)
+        edges = edges.unionByName(found)
     groups = staged(components(edges), "near-groups")
     sizes = groups.groupBy("root").agg(F.count("*").alias("size"))
     grouped = join_hot_safe(groups, sizes, "root", "size", hot, "inner").select(F.col("node").alias("id"), F.col("root").alias("group"), "size")

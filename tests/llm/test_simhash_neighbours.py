@@ -123,6 +123,40 @@ def test_copies_go_and_others_stay(spark, monkeypatch):
     assert simhash.keep_distinct(df.limit(0)).collect() == []
 
 
+def first_of_each(rows):
+    """Ids that stay when texts are taken in the order of their ids."""
+    kept = []
+    for i, t in sorted(rows):
+        if all(jaccard(t, u) < 0.8 for _, u in kept):
+            kept.append((i, t))
+    return [i for i, _ in kept]
+
+
+def test_pairs_near_the_threshold_are_found(spark):
+    r = random.Random(13)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
+    rows, missed = [], 0
+    for k in range(120):
+        a = [word() for _ in range(200)]
+        b = list(a)
+        for at in r.sample(range(200), 1 + k % 4):
+            b[at] = word()
+        rows += [(2 * k, " ".join(a)), (2 * k + 1, " ".join(b))]
+        missed += not any((x ^ y).bit_count() <= 3 for x, y in zip(*(simhash.fingerprint_family(t, simhash.FAMILY) for _, t in rows[-2:]), strict=True)) and jaccard(rows[-2][1], rows[-1][1]) >= 0.8
+    assert missed > 10  # pairs that no fingerprint links
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(x.doc_id for x in simhash.keep_distinct(df).collect()) == first_of_each(rows)
+
+
+def test_bands_miss_hardly_any_pair():
+    r = np.random.default_rng(14)
+    for n in (9, 90, 900):
+        for _ in range(300):
+            both = r.integers(0, 2**64, 8 * n // 9, dtype=np.uint64)
+            a, b = (np.r_[both, r.integers(0, 2**64, n // 9, dtype=np.uint64)] for _ in range(2))
+            assert (simhash.band_keys(a) == simhash.band_keys(b)).any()
+
+
 def test_components_of_long_chains_and_stars(spark, monkeypatch):
     monkeypatch.setattr(components, "FOREST_NODES", 50)
     monkeypatch.setattr(components, "MOST_HOT_NODES", 10)
