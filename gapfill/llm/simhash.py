@@ -249,7 +249,7 @@ SIMILARITY = 0.8
 BANDS = 50
 BAND = 6
 SHINGLES_AT_ONCE = 4096
-#: Members of a candidate group that one task compares with each other; larger groups are split and their survivors compared again.
+#: Members of a candidate group that one task compares with each other; those of larger groups are taken in turns.
 GROUP_PART = 500
 
 
@@ -355,19 +355,23 @@ class Kept:
 
 
 def _thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows sorted by group (last columns: text, group, part) those that are not similar to a row kept before in their group."""
+    """Of rows sorted by group and part (last columns: text, group, part, held) those that are not similar to a row kept before in their part.
+
+    Rows that are held come first: they stay already, are compared with, and not given out again.
+    """
     group, kept = None, Kept()
     for batch in batches:
-        texts, groups, parts = (batch.column(batch.num_columns - k) for k in (3, 2, 1))
+        texts, groups, parts, held = (batch.column(batch.num_columns - k) for k in (4, 3, 2, 1))
         keep = []
-        for text, g, part in zip(texts, groups.to_pylist(), parts.to_pylist(), strict=True):
+        for text, g, part, there in zip(texts, groups.to_pylist(), parts.to_pylist(), held.to_pylist(), strict=True):
             if (g, part) != group:
                 group, kept = (g, part), Kept()
             mine = shingles(text.as_py())
-            new = not kept.similar(mine)
-            if new:
+            new = there or not kept.similar(mine)
+            # rows after the held ones are judged by those alone, except in the part in which a turn is decided
+            if new and (there or part < 0):
                 kept.add(mine)
-            keep.append(new)
+            keep.append(new and not there)
         yield batch.filter(pa.array(keep, pa.bool_()))
 
 
@@ -419,30 +423,48 @@ def candidate_groups(docs: DataFrame) -> DataFrame:
 
 
 def keep_distinct(docs: DataFrame) -> DataFrame:
-    """The rows of `docs` that are no copy of a kept row: SimHash finds candidates, five-word shingles at a Jaccard similarity of 0.8 decide.
+    """The rows of `docs` that are no copy of a kept row: SimHash and least hashes find candidates, five-word shingles at a Jaccard similarity of 0.8 decide.
 
     Of equal texts the least doc_id stays. In a candidate group documents are taken in the order of their ids and stay unless
-    they are similar to one that stayed before; large groups are first thinned in parts. Rows without an id stay; rows
+    they are similar to one that stayed before, whatever the size of the group. Of a group above `GROUP_PART` the first members are decided
+    in one task, all others compared with those that stayed in many, and so on with what is left. Rows without an id stay; rows
     that repeat an id with an equal text go.
     """
     groups = candidate_groups(docs)
-    key, group, part, size, text = (fresh(docs, n) for n in ("near_id", "near_group", "near_part", "near_size", "near_text"))
+    key, group, part, size, text, held, salt = (fresh(docs, n) for n in ("near_id", "near_group", "near_part", "near_size", "near_text", "near_held", "near_salt"))
     columns = [F.col(f"`{c}`") for c in docs.columns]
     side = groups.select(F.col("id").alias(key), F.col("group").alias(group), F.col("size").alias(size)).hint("shuffle_hash")
     named = docs.filter(F.col("doc_id").isNotNull()).join(side, F.col("doc_id") == F.col(key))
     named = staged(named.drop(key), "near-rows")
     release(docs.sparkSession)
-    alone, several = named.filter(F.col(size) == 1), named.filter(F.col(size) > 1)
-
-    def thinned(rows: DataFrame, parts) -> DataFrame:
-        rows = rows.withColumn(part, parts).withColumn(text, F.coalesce(F.col("text").cast("string"), F.lit(""))).select(*columns, size, text, group, part)
-        return map_in_arrow(rows.repartition(group, part).sortWithinPartitions(group, part, "doc_id"), _thin, rows.schema).drop(text, part)
-
-    parts = F.pmod(F.xxhash64("doc_id"), F.ceil(F.col(size) / GROUP_PART)).cast("long")
-    first = staged(thinned(several, parts), "near-thinned")
-    whole = first.filter(F.col(size) <= GROUP_PART)
-    split = thinned(first.filter(F.col(size) > GROUP_PART), F.lit(0).cast("long"))
-    out = alone.select(*columns).unionByName(whole.select(*columns)).unionByName(split.select(*columns))
+    number = F.col("doc_id").cast("long")
+
+    def thinned(rows: DataFrame) -> DataFrame:
+        rows = rows.withColumn(text, F.coalesce(F.col("text").cast("string"), F.lit(""))).select(*columns, text, group, part, held)
+        dealt = rows.repartition(group, part).sortWithinPartitions(F.col(group), F.col(part), F.col(held).desc(), number)
+        return map_in_arrow(dealt, _thin, rows.schema).select(*columns, group)
+
+    several = named.filter((F.col(size) > 1) & (F.col(size) <= GROUP_PART)).withColumn(part, F.lit(-1).cast("long")).withColumn(held, F.lit(False))
+    out = named.filter(F.col(size) == 1).select(*columns).unionByName(thinned(several).select(*columns))
+    left = named.filter(F.col(size) > GROUP_PART).select(*columns, group)
+    while True:
+        # the first of each group up to a share 0.5 ** k that makes at most about GROUP_PART rows; any border gives the same result
+        shares = F.percentile_approx(number, [0.5**k for k in range(1, 31)], 100_000)
+        turn = left.groupBy(group).agg(F.count("*").alias(size), F.max(number).alias(key), shares.alias(salt))
+        k = F.ceil(F.log2(F.col(size) / GROUP_PART)).cast("int")
+        turn = turn.withColumn(key, F.when(F.col(size) <= GROUP_PART, F.col(key)).otherwise(F.element_at(salt, F.greatest(k, F.lit(1))))).drop(salt)
+        turn = staged(turn, "near-turn")  # one row for each large group
+        if turn.isEmpty():
+            break
+        rows = left.join(F.broadcast(turn), group)
+        first = staged(thinned(rows.filter(number <= F.col(key)).withColumn(part, F.lit(-1).cast("long")).withColumn(held, F.lit(False))), "near-first")
+        out = out.unionByName(first.select(*columns))
+        rest = rows.filter(number > F.col(key))
+        parts = F.ceil(F.col(size) / GROUP_PART).cast("long")
+        rest = rest.withColumn(part, F.pmod(F.xxhash64("doc_id"), parts)).withColumn(held, F.lit(False)).drop(key, size)
+        stay = first.join(F.broadcast(turn.filter(F.col(size) > GROUP_PART)), group).withColumn(part, F.explode(F.sequence(F.lit(0).cast("long"), parts - 1))).withColumn(held, F.lit(True)).drop(key, size)
+        left = staged(thinned(rest.unionByName(stay)), "near-left")
+        release(docs.sparkSession)
     # an id that stands on several rows with one text
     twice = docs.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").count().filter("count > 1").select(F.col("doc_id").alias(key))
     twice = staged(twice, "near-twice")

@@ -132,6 +132,23 @@ def first_of_each(rows):
     return [i for i, _ in kept]
 
 
+@pytest.mark.parametrize("part", [3, 500])
+def test_what_stays_does_not_depend_on_group_sizes(spark, monkeypatch, part):
+    monkeypatch.setattr(simhash, "GROUP_PART", part)
+    r = random.Random(12)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
+    rows = []
+    for k in range(4):  # each text follows from the last one, so that links form chains
+        t = [word() for _ in range(120)]
+        for v in range(15):
+            rows.append((100 * k + v, " ".join(t)))
+            t[r.randrange(8 * (v % 15), 8 * (v % 15) + 8)] = word()
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = first_of_each(rows)
+    assert 8 <= len(want) < 40
+    assert sorted(x.doc_id for x in simhash.keep_distinct(df.repartition(3)).collect()) == want
+
+
 def test_pairs_near_the_threshold_are_found(spark):
     r = random.Random(13)
     word = lambda: "".join(r.choice("abcdefghij") for _ in range(6))
