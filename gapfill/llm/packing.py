@@ -51,8 +51,9 @@ def byte_letters() -> list[str]:
     return [names[b] for b in range(256)]
 
 
-#: Characters whose case, normal form and class have never changed; a dotted capital I lowers to two characters.
-PLAIN = "".join(chr(c) for c in range(0x250) if c != 0x130)
+#: Characters whose case, normal form and class have never changed, and whose lower case is one of them: a dotted capital I
+#: lowers to two characters, and some capitals to letters beyond the range.
+PLAIN = "".join(chr(c) for c in range(0x250) if len(chr(c).lower()) == 1 and ord(chr(c).lower()) < 0x250)
 
 
 class PartIds(dict):

@@ -123,5 +123,15 @@ def test_packing_equals_the_tokenizer(spark):
     assert packing.pack_documents(df.limit(0)).collect() == []
 
 
+def test_plain_letters_equal_the_tokenizer():
+    from tokenizers import Tokenizer
+
+    path = packing.tokenizer_file(packing.TOKENIZER)
+    tk, ids = Tokenizer.from_file(path), packing.TextIds(path)
+    for c in map(chr, range(0x250)):
+        for text in (c, f"{c}li", f"a{c}kra", f"x {c}{c}1"):
+            assert np.frombuffer(ids.of(text), "<u4").tolist() == tk.encode(text, add_special_tokens=False).ids, ascii(text)
+
+
 def test_word_pattern_is_the_contracts():
     assert re.findall(mixing.WORD_PATTERN, "a\x0bb\x1cc\xa0d \r") == ["a", "b\x1cc\xa0d"]
