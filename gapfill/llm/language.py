@@ -31,7 +31,6 @@ WINDOW = 256
 WIDTHS = (2, 3, 4)
 FILTERS = 16
 PER_LANGUAGE = 1500
-MOST_LANGUAGES = 200
 EPOCHS = 6
 #: Fewer rows are gone through more often, up to so many steps.
 LEAST_STEPS = 400
@@ -191,7 +190,7 @@ def fit(docs: DataFrame, per_language: int = PER_LANGUAGE) -> Network | None:
     """Learns from a sample of about `per_language` rows of each language of `docs` (doc_id, text, lang)."""
     learn = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     learn = learn.filter(F.col("doc_id").isNotNull() & ~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = learn.groupBy("lang").count().orderBy(F.col("count").desc(), "lang").limit(MOST_LANGUAGES).collect()
+    counts = learn.groupBy("lang").count().orderBy("lang").collect()  # one row a language
     if not counts:
         return None
     place = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000_007))

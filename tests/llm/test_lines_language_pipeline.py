@@ -93,6 +93,13 @@ def test_nothing_to_learn_from(spark):
     assert [x.lang_pred for x in language.predict(df, None).collect()] == ["und"]
 
 
+def test_every_label_is_learned(spark):
+    rows = [(3 * i, f"text {i}", f"l{i:03d}") for i in range(400)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    learned = {x for i, _, x in rows if zlib.crc32(str(i).encode()) % 3 != 1}
+    assert len(learned) > 200 and set(language.fit(df).languages) == learned
+
+
 def test_windows_do_not_depend_on_the_batch():
     net = language.train([b"la le", b"oxu uxo"] * 8, ["aa", "bb"] * 8)
     s = language.Scorer(net)
