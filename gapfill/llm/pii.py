@@ -2,15 +2,15 @@
 
 Patterns find e-mail addresses, IP addresses, card numbers and phone numbers. Beyond them, terms can reveal whom a text is about: how strongly is
 estimated from co-occurrence over the whole corpus. With N documents, of which f(e) mention entity e, f(t) contain term t, and c have t
-within `CONTEXT` characters of a mention of e, the pointwise information that t gives about e is log(N c / f(e) f(t)), and e itself
-carries log(N / f(e)). A term whose information reaches the share `REMOVE` of the entity's is removed near its mentions, from the share
+anywhere outside a mention of e, the pointwise information that t gives about e is log(N c / f(e) f(t)), and e itself
+carries log(N / f(e)). A term whose information reaches the share `REMOVE` of the entity's is removed wherever it stands in a text that mentions the entity, from the share
 `GENERALISE` on it is generalised. Estimates need at least `SUPPORT` different texts in which both occur, as copies are no evidence.
 
 Only built-in functions are used. Positions come from the lengths of matches and of what lies between them. Patterns
 are written without backtracking where that changes nothing, so that long runs neither take quadratic time nor exhaust the stack.
 
 Defined results: a null text is empty; lengths and positions are in code points; an entity is its kind and value (e-mails in lower case, numbers
-by their digits); terms cut off by the end of a context are left out; repeated rows get equal spans; an empty table gives no rows;
+by their digits); a run of letters that goes on beyond a mention counts without it; repeated rows get equal spans; an empty table gives no rows;
 extra columns take no part.
 """
 
@@ -23,7 +23,8 @@ from gapfill.llm.common import broadcast_if_small, staged, table, text_or_empty
 
 #: Kinds in the order in which spans of one start are listed; the last two are what the estimates add.
 KINDS = ("email", "ip", "card", "phone", "term", "hint")
-CONTEXT = 64
+#: Code points on either side of a mention in which terms count: the whole text, as none is longer.
+CONTEXT = 2**31 - 1
 SUPPORT = 3
 REMOVE = 0.75
 GENERALISE = 0.5
@@ -98,35 +99,62 @@ def _entity(kind: Column, value: Column) -> Column:
     return F.when(kind == 0, F.lower(value)).when(kind == 1, value).otherwise(_digits(value))
 
 
-def with_mentions(docs: DataFrame, context: int) -> DataFrame:
-    """doc_id, t1, t2 (hashes of the text), spans, and around each span the terms with their places."""
+def _terms(text: Column) -> Column:
+    return F.transform(_places(text, TERM), lambda m: F.struct(F.lower(m["value"]).alias("term"), m["start"].alias("start"), m["end"].alias("end")))
+
+
+def _apart(a: Column, b: Column) -> Column:
+    return (a["end"] <= b["start"]) | (b["end"] <= a["start"])
+
+
+def with_mentions(docs: DataFrame) -> DataFrame:
+    """doc_id, t1, t2 (hashes of the text), spans, whom each span mentions and where, and the text if there are any."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
     rows = rows.select("doc_id", "text", F.xxhash64("text").alias("t1"), F.xxhash64("text", F.lit(1)).alias("t2"), base_spans(F.col("text")).alias("spans"))
-    text, n = F.col("text"), F.length("text")
-
-    def around(s: Column) -> Column:
-        first = F.greatest(s["start"] - context, F.lit(0))
-        last = F.least(s["end"] + context, n)
-        left, right = F.substr(text, first + 1, s["start"] - first), F.substr(text, s["end"] + 1, last - s["end"])
-        terms = lambda part, at: F.transform(_places(part, TERM), lambda m: F.struct(F.lower(m["value"]).alias("term"), (m["start"] + at).alias("start"), (m["end"] + at).alias("end")))
-        # a term that touches the end of its context may go on beyond it
-        near = F.concat(
-            F.filter(terms(left, first), lambda x: (first == 0) | (x["start"] > first)),
-            F.filter(terms(right, s["end"]), lambda x: (last == n) | (x["end"] < last)),
-        )
-        return F.struct(s["rank"].alias("kind"), _entity(s["rank"], s["value"]).alias("entity"), near.alias("terms"))
-
     plain = F.transform("spans", lambda s: F.struct(s["start"].alias("start"), s["rank"].alias("rank"), s["end"].alias("end")))
-    return rows.select("doc_id", "t1", "t2", plain.alias("spans"), F.transform("spans", around).alias("mentions"))
+    mentions = F.transform("spans", lambda s: F.struct(s["rank"].alias("kind"), _entity(s["rank"], s["value"]).alias("entity"), s["start"].alias("start"), s["end"].alias("end")))
+    return rows.select("doc_id", "t1", "t2", plain.alias("spans"), mentions.alias("mentions"), F.when(F.size("spans") > 0, F.col("text")).alias("text"))
+
+
+def mentioning(rows: DataFrame) -> DataFrame:
+    """t1, t2, copies, mentions, text of each different text that mentions an entity; `rows` from `with_mentions`."""
+    return rows.filter(F.size("mentions") > 0).groupBy("t1", "t2").agg(F.count("*").alias("copies"), F.first("mentions").alias("mentions"), F.first("text").alias("text"))
+
+
+def entity_terms(texts: DataFrame, entities: DataFrame) -> DataFrame:
+    """t1, t2, copies, mentions, kind, entity, runs, cut: for each text and each of the `entities` in it the runs of letters apart from a mention of it, and what mentions leave of others."""
+    wanted = broadcast_if_small(entities.select("kind", "entity"), entities.count())
+    inside = texts.select("t1", "t2", F.explode("mentions").alias("m")).select("t1", "t2", "m.*").join(wanted, ["kind", "entity"], "left_semi")
+    inside = inside.groupBy("t1", "t2").agg(F.collect_list(F.struct("kind", "entity", "start", "end")).alias("wanted"))
+    text = F.col("text")
+    # runs are worked out once a text, before its entities are dealt out
+    whole = texts.join(inside, ["t1", "t2"]).select("t1", "t2", "copies", "mentions", "wanted", text, _terms(text).alias("all"))
+    each = whole.withColumn("e", F.explode(F.array_distinct(F.transform("wanted", lambda m: F.struct(m["kind"].alias("kind"), m["entity"].alias("entity"))))))
+    own = F.filter("wanted", lambda m: (m["kind"] == F.col("e.kind")) & (m["entity"] == F.col("e.entity")))
+    none = F.expr("cast(array() as array<struct<term: string, start: int, end: int>>)")
+
+    def piece(first: Column, last: Column) -> Column:
+        return F.struct(F.lower(F.substr(text, first + 1, last - first)).alias("term"), first.alias("start"), last.alias("end"))
+
+    def cut(m: Column) -> Column:
+        left = F.transform(F.filter("all", lambda w: (w["start"] <= m["start"] - 2) & (w["end"] > m["start"])), lambda w: piece(w["start"], m["start"]))
+        right = F.transform(F.filter("all", lambda w: (w["end"] >= m["end"] + 2) & (w["start"] < m["end"])), lambda w: piece(m["end"], w["end"]))
+        crossed = lambda at: F.substr(text, at, F.lit(2)).rlike(r"^\p{L}{2}$")
+        return F.when(crossed(m["start"]) | crossed(m["end"]), F.concat(left, right)).otherwise(none)
+
+    each = each.withColumn("own", own)
+    runs = F.filter("all", lambda w: F.exists("own", lambda m: _apart(m, w)))
+    return each.select("t1", "t2", "copies", "mentions", "e.kind", "e.entity", runs.alias("runs"), F.flatten(F.transform("own", cut)).alias("cut"))
 
 
-def disclosures(docs: DataFrame, rows: DataFrame, support: int = SUPPORT, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
-    """kind, entity, term, level (4 removed, 5 generalised), information, entity_information; `rows` from `with_mentions`."""
+def disclosures(docs: DataFrame, rows: DataFrame, texts: DataFrame, support: int = SUPPORT, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
+    """kind, entity, term, level (4 removed, 5 generalised), information, entity_information; `rows` from `with_mentions`, `texts` from `mentioning`."""
     n = F.lit(float(rows.count()))
-    texts = rows.filter(F.size("mentions") > 0).groupBy("t1", "t2").agg(F.count("*").alias("copies"), F.first("mentions").alias("mentions"))
-    seen = staged(texts.select("t1", "t2", "copies", F.explode("mentions").alias("m")).select("t1", "t2", "copies", "m.kind", "m.entity", "m.terms"), "pii-seen")
-    entities = seen.select("kind", "entity", "t1", "t2", "copies").distinct().groupBy("kind", "entity").agg(F.count("*").alias("texts"), F.sum("copies").alias("f_e")).filter(F.col("texts") >= support)
-    pairs = seen.select("kind", "entity", "t1", "t2", "copies", F.explode("terms.term").alias("term")).distinct()
+    seen = texts.select("t1", "t2", "copies", F.explode("mentions").alias("m")).select("t1", "t2", "copies", "m.kind", "m.entity")
+    entities = seen.distinct().groupBy("kind", "entity").agg(F.count("*").alias("texts"), F.sum("copies").alias("f_e")).filter(F.col("texts") >= support)
+    entities = staged(entities, "pii-entities")
+    # one row for each text, entity and term; counted by each task before they are shuffled
+    pairs = entity_terms(texts, entities).select("kind", "entity", "copies", F.explode(F.array_distinct(F.transform(F.concat("runs", "cut"), lambda w: w["term"]))).alias("term"))
     pairs = pairs.groupBy("kind", "entity", "term").agg(F.count("*").alias("together"), F.sum("copies").alias("c")).filter(F.col("together") >= support)
     pairs = staged(pairs.join(entities, ["kind", "entity"]), "pii-pairs")
     # how many documents hold each of these terms: one pass over all words, counted before they are shuffled
@@ -140,12 +168,15 @@ def disclosures(docs: DataFrame, rows: DataFrame, support: int = SUPPORT, remove
     return out.filter("level is not null").select("kind", "entity", "term", "level", "information", "entity_information")
 
 
-def find(docs: DataFrame, context: int = CONTEXT, **thresholds) -> DataFrame:
+def find(docs: DataFrame, **thresholds) -> DataFrame:
     """doc_id, t1, t2, base, all_spans: arrays of (start, rank, end), base spans alone and with those that disclose."""
-    rows = staged(with_mentions(docs, context), "pii-mentions")
-    telling = staged(disclosures(docs, rows, **thresholds), "pii-disclosures")
-    places = rows.filter(F.size("mentions") > 0).select("t1", "t2", F.explode("mentions").alias("m")).select("t1", "t2", "m.kind", "m.entity", F.explode("m.terms").alias("x"))
+    rows = staged(with_mentions(docs), "pii-mentions")
+    texts = staged(mentioning(rows), "pii-texts")
+    telling = staged(disclosures(docs, rows, texts, **thresholds), "pii-disclosures")
+    told = staged(telling.select("kind", "entity").distinct(), "pii-told")
     side = broadcast_if_small(telling.select("kind", "entity", "term", "level"), telling.count())
+    places = F.filter(F.concat("runs", "cut"), lambda w: F.forall("mentions", lambda m: _apart(m, w)))
+    places = entity_terms(texts, told).select("t1", "t2", "kind", "entity", F.explode(places).alias("x"))
     places = places.select("t1", "t2", "kind", "entity", "x.term", "x.start", "x.end").join(side, ["kind", "entity", "term"])
     # one entity may call for removal where another is content with less
     places = places.groupBy("t1", "t2", "start", "end").agg(F.min("level").alias("rank"))

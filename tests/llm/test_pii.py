@@ -96,5 +96,14 @@ def test_equals_brute_force(spark, tmp_path):
     assert clean[texts.index(None)] is None and "zelda" not in clean[61] and "[EMAIL]" in clean[61]
 
 
+def test_terms_far_from_a_mention_disclose(spark):
+    fill = lambda k, n: " ".join(f"{a}{b}" for a in "pqrst"[k] for b in ["uv"] * n)
+    texts = [f"Zelda {fill(k, 60)} mail zz@top.org {fill(k, 60)} Towerstreet {fill(k, 60)} zelda" for k in range(4)] + [f"other text {k}" for k in range(40)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    clean = {r.doc_id: r.clean_text.lower() for r in pii.sanitised(df).collect()}
+    for k in range(4):
+        assert "zelda" not in clean[k] and "towerstreet" not in clean[k] and fill(k, 60) in clean[k]
+
+
 def test_empty_table(spark):
     assert pii.find(spark.createDataFrame([], "doc_id long, text string")).collect() == []
