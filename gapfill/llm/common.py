@@ -6,6 +6,7 @@ import os
 import tempfile
 import uuid
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,7 +58,7 @@ def broadcast_if_small(df: DataFrame, rows: int, most: int = 200_000) -> DataFra
     return F.broadcast(df) if rows <= most else df
 
 
-def join_hot_safe(left: DataFrame, right: DataFrame, key: str, weight: str, hot: int, how: str = "left") -> DataFrame:
+def join_hot_safe(left: DataFrame, right: DataFrame, key: str | list[str], weight: str, hot: int, how: str = "left") -> DataFrame:
     """`left` join `right` on `key`, where `right` is unique by `key` and `weight` counts its rows in `left`.
 
     Keys of at least `hot` rows are broadcast: there can be no more of them than rows/hot. The
@@ -66,7 +67,7 @@ def join_hot_safe(left: DataFrame, right: DataFrame, key: str, weight: str, hot:
     heavy = right.filter(F.col(weight) >= hot)
     light = right.filter(F.col(weight) < hot)
     by_broadcast = left.join(F.broadcast(heavy), key, "inner")
-    rest = left.join(F.broadcast(heavy.select(key)), key, "left_anti")
+    rest = left.join(F.broadcast(heavy.select(*([key] if isinstance(key, str) else key))), key, "left_anti")
     return by_broadcast.unionByName(rest.join(light, key, how))
 
 
@@ -86,9 +87,19 @@ def text_or_empty(name: str = "text") -> Column:
 #: Bytes of rows that a Python worker holds at once (a longer row comes alone).
 BATCH_BYTES = 2 << 20
 BATCH_CONF = "spark.sql.execution.arrow.maxBytesPerBatch"
+FREED_ONCE = 24 << 20
 
 
 def map_in_arrow(df: DataFrame, run, schema) -> DataFrame:
-    """`df.mapInArrow` with batches bounded in bytes, as a few texts may be very long."""
+    """`df.mapInArrow` with batches bounded in bytes, as a few texts may be very long.
+
+    The C library hands blocks above a threshold back to the system as soon as they are freed, so that arrays of a megabyte are paged in
+    anew each time; freeing one larger block raises the threshold for the life of the worker.
+    """
+
+    def roomy(batches):
+        np.empty(FREED_ONCE, np.uint8)
+        yield from run(batches)
+
     df.sparkSession.conf.set(BATCH_CONF, str(BATCH_BYTES))
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(roomy, schema)

@@ -1,21 +1,26 @@
 """Repeated windows by a depth-limited radix sort of suffixes.
 
-Two suffixes belong together if they agree in their first `DEPTH` bytes; order beyond that depth is of no
-interest, so digits may be taken from any place in those bytes as long as equal windows take them from
+Two suffixes belong together if they agree in their first `depth` tokens; order beyond that depth is of no
+interest, so digits may be taken from any place in those tokens as long as equal windows take them from
 the same place. Passes go from the most telling digit to the rest, and whatever is alone in its bucket after a pass is finished.
 
-First digit: of all grams of `GRAM` bytes in a window the least by hash, its anchor. Consecutive windows mostly share their
-anchor, so a run of them travels as one row with the digit and a fingerprint of all bytes that the run covers. Runs whose digit occurs once
-are finished (unique); runs that occur twice as a whole are finished (repeated). Only runs that share the digit but differ somewhere
-go on, with their bytes, to finer passes: the run is cut into narrower and narrower ranges of windows, the digit is what all windows of a range have in common, and the
-last pass compares single windows. What is equal then is exactly the repeated windows. Each pass is a
-count by key that is combined before it is shuffled, so a passage that a third of all documents share is spread over all tasks.
+Tokens are bytes (level 0: what is removed) and, in the same passes, words (level 1: passages that repeat, which are only
+reported, as words are compared whatever white space lies between them).
 
-Fingerprints that decide are 128 bits of two polynomial hashes over random byte values. Texts are
-known by 128-bit hashes; equal texts share their spans.
+First digit: of all grams of `gram` tokens in a window the least by hash, its anchor. Consecutive windows mostly share their
+anchor, so a run of them travels as one row with the digit and a fingerprint of all tokens that the run covers. Runs whose digit
+occurs once are finished (unique); runs that occur twice as a whole are finished (repeated). Only runs that share the digit but
+differ somewhere go on, with their tokens, to finer passes: the run is cut into narrower and narrower ranges of windows, the digit
+is what all windows of a range have in common, and the last pass compares single windows. What is equal then is exactly the
+repeated windows. Each pass is a count by key that is combined before it is shuffled, and keys that stand on many rows are broadcast
+in joins, so a passage that a third of all documents share is spread over all tasks.
+
+Fingerprints that decide are 128 bits of two polynomial hashes over random token values; a word's value follows from a 64-bit hash
+of its bytes. Texts are known by 128-bit hashes; equal texts share their spans.
 
 Defined results: a null text is empty; nothing is removed from a text shorter than the depth;
-repeated rows count as further places, so they lose all windows; an empty table gives no rows; extra columns take no part.
+repeated rows count as further places, so they lose all windows; an empty table gives no rows; extra columns take no part. The
+spans of one text are one row, at most a few bytes for each byte of the text, which is a row itself.
 """
 
 from __future__ import annotations
@@ -28,38 +33,56 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import map_in_arrow, staged, table, text_or_empty
+from gapfill.llm.common import join_hot_safe, map_in_arrow, staged, table, text_or_empty
 
 DEPTH = 400
 GRAM = 200
+#: Words of a passage that counts as repeated, and of its digits.
+WORDS = 50
+WORD_GRAM = 10
 #: Windows in a range at each finer pass; every size divides the one before, the last is one window.
 RANGES = (40, 8, 1)
-#: Bytes that are worked on at once; longer texts are taken in overlapping segments.
-SEGMENT = 1 << 20
+#: Tokens that are worked on at once, few enough for a processor's cache; longer texts are taken in overlapping segments.
+SEGMENT = 1 << 17
 
-RUN_SCHEMA = "anchor long, whole1 long, whole2 long, t1 long, t2 long, p0 long, n int, j int"
+RUN_SCHEMA = "level int, anchor long, whole1 long, whole2 long, t1 long, t2 long, p0 long, n int, j int"
+#: A text, whose places are counted in bytes or words.
+TEXT = ["t1", "t2", "level"]
 
 
 class Rolling:
-    """Prefix sums of T[byte] * B^i modulo 2^64: hashes of any substring, independent of its place."""
+    """Prefix sums of value * B^i modulo 2^64: hashes of any sequence of values, independent of its place."""
 
     def __init__(self, seed: int):
         rng = np.random.default_rng(seed)
         self.values = rng.integers(0, 2**64, 256, dtype=np.uint64)
         self.base = int(rng.integers(0, 2**62)) * 4 + 3
         self.power = self.inverse = np.ones(1, np.uint64)
+        self.salt = np.uint64(int(rng.integers(0, 2**62)) * 2 + 1)
+
+    def of_bytes(self, data: np.ndarray) -> np.ndarray:
+        return self.values[data]
+
+    def of_words(self, words: np.ndarray) -> np.ndarray:
+        """A value of this hash's own for each 64-bit word."""
+        return mixed(words * self.salt)
 
-    def prefix(self, data: np.ndarray) -> np.ndarray:
-        n = len(data) + 1
+    def prefix(self, values: np.ndarray) -> np.ndarray:
+        n = len(values) + 1
         if len(self.power) < n:
             self.power, self.inverse = (np.concatenate([np.ones(1, np.uint64), np.multiply.accumulate(np.full(n, b, np.uint64))]) for b in (self.base, pow(self.base, -1, 2**64)))
         out = np.zeros(n, np.uint64)
-        np.cumsum(self.values[data] * self.power[: len(data)], out=out[1:])
+        np.cumsum(values * self.power[: n - 1], out=out[1:])
         return out
 
     def of(self, prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return (prefix[end] - prefix[start]) * self.inverse[start]
 
+    def grams(self, prefix: np.ndarray, gram: int) -> np.ndarray:
+        """The hash of every `gram` consecutive values."""
+        n = len(prefix) - gram
+        return (prefix[gram:] - prefix[:n]) * self.inverse[:n]
+
 
 def mixed(h: np.ndarray, more: np.ndarray | int = 0) -> np.ndarray:
     """Spreads the bits of `h` and of small numbers that belong to the key."""
@@ -89,21 +112,20 @@ def anchors(grams: np.ndarray, depth: int, gram: int, windows: int) -> np.ndarra
 
 
 class Runs:
-    """Cuts texts into runs of windows that share an anchor."""
+    """Cuts sequences of tokens into runs of windows that share an anchor."""
 
-    def __init__(self, depth: int = DEPTH, gram: int = GRAM):
-        self.depth, self.gram = depth, gram
+    def __init__(self, depth: int = DEPTH, gram: int = GRAM, level: int = 0):
+        self.depth, self.gram, self.level = depth, gram, level
         self.hashes = Rolling(11), Rolling(12)
 
-    def cut(self, data: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, ...]:
+    def cut(self, tokens: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, ...]:
         """Of segments laid end to end: segment, first window, number of windows, anchor's distance, digit, two fingerprints."""
         d = self.depth
-        if len(data) < d:
+        if len(tokens) < d:
             return tuple(np.empty(0, t) for t in (np.int64, np.int64, np.int64, np.int64, np.uint64, np.uint64, np.uint64))
-        p1, p2 = (h.prefix(data) for h in self.hashes)
-        at = np.arange(len(data) - self.gram + 1)
-        grams = mixed(self.hashes[0].of(p1, at, at + self.gram))
-        n = len(data) - d + 1
+        p1, p2 = (h.prefix(h.of_words(tokens) if self.level else h.of_bytes(tokens)) for h in self.hashes)
+        grams = mixed(self.hashes[0].grams(p1, self.gram))
+        n = len(tokens) - d + 1
         anchor = anchors(grams, d, self.gram, n)
         segment = np.repeat(np.arange(len(ends)), np.diff(ends, prepend=0))[:n]
         inside = np.arange(n) + d <= ends[segment]
@@ -111,12 +133,62 @@ class Runs:
         start = np.flatnonzero(inside & np.r_[True, change | ~inside[:-1]])
         stop = np.flatnonzero(inside & np.r_[change | ~inside[1:], True])
         count = stop - start + 1
-        whole = [mixed(h.of(p, start, stop + d), count) for h, p in zip(self.hashes, (p1, p2), strict=True)]
-        return segment[start], start, count, anchor[start] - start, grams[anchor[start]], *whole
-
-
-def segments(texts: list[bytes], depth: int) -> Iterator[list[tuple[int, int, bytes]]]:
-    """Groups of (text, offset, bytes) of about SEGMENT bytes; together they hold every window once."""
+        whole = [mixed(h.of(p, start, stop + d), count + (self.level << 32)) for h, p in zip(self.hashes, (p1, p2), strict=True)]
+        return segment[start], start, count, anchor[start] - start, mixed(grams[anchor[start]], self.level), *whole
+
+
+_SPACE = np.zeros(256, bool)
+_SPACE[[0x20, *range(0x09, 0x0E)]] = True
+
+
+class Words:
+    """Hashes of words, the maximal runs of anything but ASCII white space; worked out SEGMENT bytes at a time."""
+
+    def __init__(self):
+        self.hash = Rolling(13)
+
+    def of(self, data: bytes) -> tuple[np.ndarray, np.ndarray]:
+        """(hash, end) of each word of some bytes."""
+        flat, h = np.frombuffer(data, np.uint8), self.hash
+        out, ends = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
+        carried, size = 0, 0  # of a word that goes on from the segment before
+        for at in range(0, len(flat), SEGMENT):
+            part = flat[at : at + SEGMENT]
+            word = ~_SPACE[part]
+            edge = np.flatnonzero(np.diff(np.r_[False, word, False].view(np.int8)))
+            start, end = edge[::2], edge[1::2]
+            if size and not (len(start) and start[0] == 0):
+                out.append(np.array([carried], np.uint64))
+                ends.append(np.array([at], np.int64))
+                size = 0
+            if not len(start):
+                continue
+            found = h.of(h.prefix(h.of_bytes(part)), start, end)
+            if size:
+                found[0] = (carried + pow(h.base, size, 2**64) * int(found[0])) % 2**64
+            if end[-1] == len(part):
+                # a word that began before this segment is longer by what was carried
+                size = int(end[-1] - start[-1]) + (size if len(start) == 1 and start[0] == 0 else 0)
+                carried = int(found[-1])
+                found, end = found[:-1], end[:-1]
+            else:
+                size = 0
+            out.append(found)
+            ends.append(end + at)
+        if size:
+            out.append(np.array([carried], np.uint64))
+            ends.append(np.array([len(flat)], np.int64))
+        return mixed(np.concatenate(out)), np.concatenate(ends)
+
+    def of_each(self, texts: list[bytes]) -> list[np.ndarray]:
+        """The word hashes of each of several texts, worked out together."""
+        words, ends = self.of(b" ".join(texts))
+        stops = np.cumsum([len(t) + 1 for t in texts])
+        return np.split(words, np.searchsorted(ends, stops)[:-1])
+
+
+def segments(texts: list, depth: int) -> Iterator[list[tuple[int, int, bytes]]]:
+    """Groups of (text, offset, tokens) of about SEGMENT tokens; together they hold every window once."""
     group, size = [], 0
     for i, t in enumerate(texts):
         for at in range(0, max(0, len(t) - depth + 1), SEGMENT):
@@ -139,129 +211,176 @@ def _signed(x: np.ndarray) -> pa.Array:
     return pa.array(x.view(np.int64))
 
 
-def runs(docs: DataFrame, depth: int, gram: int) -> DataFrame:
+def _ints(x: np.ndarray) -> pa.Array:
+    return pa.array(x.astype(np.int32))
+
+
+def runs(docs: DataFrame, cuts: tuple[tuple[int, int], ...]) -> DataFrame:
+    """The runs of all texts; `cuts` holds depth and gram of each level."""
+    names = [c.split()[0] for c in RUN_SCHEMA.split(", ")]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cutter = Runs(depth, gram)
+        cutters = [Runs(depth, gram, level) for level, (depth, gram) in enumerate(cuts)]
+        words = Words()
         for batch in batches:
             t1, t2 = (batch.column(k).to_numpy() for k in (1, 2))
             texts = [x.as_py().encode("utf-8", "surrogatepass") for x in batch.column(0)]
-            for group in segments(texts, depth):
-                of, offset = (np.array([g[k] for g in group]) for k in (0, 1))
-                ends = np.cumsum([len(g[2]) for g in group])
-                segment, start, count, j, digit, a, b = cutter.cut(np.frombuffer(b"".join(g[2] for g in group), np.uint8), ends)
-                if len(segment):
-                    begin = np.r_[0, ends[:-1]]
-                    p0 = start - begin[segment] + offset[segment]
-                    rows = of[segment]
-                    yield pa.record_batch([_signed(digit), _signed(a), _signed(b), pa.array(t1[rows]), pa.array(t2[rows]), pa.array(p0), pa.array(count.astype(np.int32)), pa.array(j.astype(np.int32))], names=["anchor", "whole1", "whole2", "t1", "t2", "p0", "n", "j"])
+            for cutter in cutters:
+                for group in segments(words.of_each(texts) if cutter.level else texts, cutter.depth):
+                    of, offset = (np.array([g[k] for g in group]) for k in (0, 1))
+                    ends = np.cumsum([len(g[2]) for g in group])
+                    tokens = np.concatenate([g[2] for g in group]) if cutter.level else np.frombuffer(b"".join(g[2] for g in group), np.uint8)
+                    segment, start, count, j, digit, a, b = cutter.cut(tokens, ends)
+                    if len(segment):
+                        begin = np.r_[0, ends[:-1]]
+                        p0 = start - begin[segment] + offset[segment]
+                        rows = of[segment]
+                        level = pa.array(np.full(len(rows), cutter.level, np.int32))
+                        columns = [level, _signed(digit), _signed(a), _signed(b), pa.array(t1[rows]), pa.array(t2[rows]), pa.array(p0), _ints(count), _ints(j)]
+                        yield pa.record_batch(columns, names=names)
 
     return map_in_arrow(docs.select("text", "t1", "t2"), run, RUN_SCHEMA)
 
 
-def pieces(docs: DataFrame, wanted: DataFrame, depth: int) -> DataFrame:
-    """The bytes that the wanted runs cover: t1, t2, p0, n, j, open, data."""
-    lists = wanted.groupBy("t1", "t2").agg(F.collect_list(F.struct("p0", "n", "j", "open")).alias("runs"))
+def pieces(docs: DataFrame, wanted: DataFrame, depths: tuple[int, ...]) -> DataFrame:
+    """The tokens that the wanted runs cover: t1, t2, level, p0, n, j, open, data (bytes, or hashes of words)."""
+    lists = wanted.groupBy("t1", "t2").agg(F.collect_list(F.struct("level", "p0", "n", "j", "open")).alias("runs"))
     joined = docs.select("text", "t1", "t2").join(lists, ["t1", "t2"])
+    types = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.binary())
+    names = [*TEXT, "p0", "n", "j", "open", "data"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = Words()
+
+        def made(rows: list) -> pa.RecordBatch:
+            return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+
         for batch in batches:
             out: list = []
             for t1, t2, text, found in zip(*(batch.column(k) for k in range(4)), strict=True):
-                data = text.as_py().encode("utf-8", "surrogatepass")
-                out.extend((t1.as_py(), t2.as_py(), r["p0"], r["n"], r["j"], r["open"], data[r["p0"] : r["p0"] + r["n"] - 1 + depth]) for r in found.as_py())
-            for at in range(0, len(out), 20_000):
-                columns = zip(*out[at : at + 20_000], strict=True)
-                yield pa.record_batch([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.binary()), strict=True)], names=["t1", "t2", "p0", "n", "j", "open", "data"])
+                data, of_words = text.as_py().encode("utf-8", "surrogatepass"), None
+                for r in found.as_py():
+                    a, b = r["p0"], r["p0"] + r["n"] - 1 + depths[r["level"]]
+                    if r["level"]:
+                        of_words = words.of(data)[0] if of_words is None else of_words
+                        part = of_words[a:b].tobytes()
+                    else:
+                        part = data[a:b]
+                    out.append((t1.as_py(), t2.as_py(), r["level"], r["p0"], r["n"], r["j"], r["open"], part))
+                    if len(out) == 5000:
+                        yield made(out)
+                        out = []
+            if out:
+                yield made(out)
 
-    found = map_in_arrow(joined.select("t1", "t2", "text", "runs"), run, "t1 long, t2 long, p0 long, n int, j int, open boolean, data binary")
-    return found.dropDuplicates(["t1", "t2", "p0"])
+    found = map_in_arrow(joined.select("t1", "t2", "text", "runs"), run, "t1 long, t2 long, level int, p0 long, n int, j int, open boolean, data binary")
+    return found.dropDuplicates([*TEXT, "p0"])
 
 
-def ranges(parts: DataFrame, size: int, depth: int) -> DataFrame:
-    """Each piece's ranges of `size` windows (only those within `todo`, if given): digits common to all windows, and fingerprints of all bytes."""
-    schema = "t1 long, t2 long, p0 long, open boolean, q int, lo int, hi int, core1 long, core2 long, all1 long, all2 long"
+def ranges(parts: DataFrame, size: int, depths: tuple[int, ...]) -> DataFrame:
+    """Each piece's ranges of `size` windows (only those within `todo`, if given): digits common to all windows, and fingerprints of all tokens."""
+    schema = "t1 long, t2 long, level int, p0 long, open boolean, q int, lo int, hi int, core1 long, core2 long, all1 long, all2 long"
     names = [c.split()[0] for c in schema.split(", ")]
 
+    def of_level(batch: pa.RecordBatch, level: int, hashes) -> pa.RecordBatch:
+        depth = depths[level]
+        t1, t2, _, p0, n, j = (batch.column(k).to_numpy() for k in range(6))
+        data = [x.as_py() for x in batch.column(7)]
+        begin = np.r_[0, np.cumsum([len(x) // (8 if level else 1) for x in data])[:-1]]
+        tokens = np.frombuffer(b"".join(data), np.uint64 if level else np.uint8)
+        row, q = [], []
+        for i, todo in enumerate(batch.column(8).to_pylist()):
+            first, last = (j[i] - n[i] + 1) // size, j[i] // size
+            if todo is None:
+                mine = np.arange(first, last + 1)
+            else:
+                (ratio, parents) = todo["ratio"], np.array(todo["parents"])
+                mine = (parents[:, None] * ratio + np.arange(ratio)).reshape(-1)
+                mine = mine[(mine >= first) & (mine <= last)]
+            row.append(np.full(len(mine), i))
+            q.append(mine)
+        row, q = np.concatenate(row), np.concatenate(q)
+        # windows are known by their anchor's distance, which falls from j to j - n + 1 along the piece
+        hi, lo = np.minimum(q * size + size - 1, j[row]), np.maximum(q * size, j[row] - n[row] + 1)
+        anchor = begin[row] + j[row]
+        prefix = [h.prefix(h.of_words(tokens) if level else h.of_bytes(tokens)) for h in hashes]
+        own = level << 40
+        core = [mixed(h.of(p, anchor - q * size, anchor - (q * size + size - 1) + depth), q + own) for h, p in zip(hashes, prefix, strict=True)]
+        every = [mixed(h.of(p, anchor - hi, anchor - lo + depth), (hi << 16) + lo + own) for h, p in zip(hashes, prefix, strict=True)]
+        keys = [pa.array(t1[row]), pa.array(t2[row]), _ints(np.full(len(row), level)), pa.array(p0[row]), batch.column(6).take(pa.array(row))]
+        return pa.record_batch([*keys, *map(_ints, (q, lo, hi)), *map(_signed, core), *map(_signed, every)], names=names)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Rolling(21), Rolling(22)
         for whole in batches:
-            for at in range(0, whole.num_rows, 1500):
-                batch = whole.slice(at, 1500)
-                t1, t2, p0, n, j = (batch.column(k).to_numpy() for k in range(5))
-                data = [x.as_py() for x in batch.column(6)]
-                begin = np.r_[0, np.cumsum([len(x) for x in data])[:-1]]
-                flat = np.frombuffer(b"".join(data), np.uint8)
-                row, q = [], []
-                for i, todo in enumerate(batch.column(7).to_pylist()):
-                    first, last = (j[i] - n[i] + 1) // size, j[i] // size
-                    if todo is None:
-                        mine = np.arange(first, last + 1)
-                    else:
-                        (ratio, parents) = todo["ratio"], np.array(todo["parents"])
-                        mine = (parents[:, None] * ratio + np.arange(ratio)).reshape(-1)
-                        mine = mine[(mine >= first) & (mine <= last)]
-                    row.append(np.full(len(mine), i))
-                    q.append(mine)
-                row, q = np.concatenate(row), np.concatenate(q)
-                # windows are known by their anchor's distance, which falls from j to j - n + 1 along the piece
-                hi, lo = np.minimum(q * size + size - 1, j[row]), np.maximum(q * size, j[row] - n[row] + 1)
-                anchor = begin[row] + j[row]
-                prefix = [h.prefix(flat) for h in hashes]
-                core = [mixed(h.of(p, anchor - q * size, anchor - (q * size + size - 1) + depth), q) for h, p in zip(hashes, prefix, strict=True)]
-                every = [mixed(h.of(p, anchor - hi, anchor - lo + depth), (hi << 16) + lo) for h, p in zip(hashes, prefix, strict=True)]
-                yield pa.record_batch([pa.array(t1[row]), pa.array(t2[row]), pa.array(p0[row]), batch.column(5).take(pa.array(row)), *(pa.array(x.astype(np.int32)) for x in (q, lo, hi)), *map(_signed, core), *map(_signed, every)], names=names)
-
-    return map_in_arrow(parts.select("t1", "t2", "p0", "n", "j", "open", "data", "todo"), run, schema)
+            for at in range(0, whole.num_rows, 500):
+                batch = whole.slice(at, 500)
+                levels = batch.column(2).to_numpy()
+                for level in np.unique(levels).tolist():
+                    yield of_level(batch.filter(pa.array(levels == level)), level, hashes)
+
+    return map_in_arrow(parts.select(*TEXT, "p0", "n", "j", "open", "data", "todo"), run, schema)
 
 
 TODO = "struct<ratio: int, parents: array<int>>"
 
 
-def finer_spans(parts: DataFrame, depth: int, sizes=RANGES) -> list[DataFrame]:
-    """Repeated spans (t1, t2, s, e) of the pieces that are open, pass by pass."""
+def finer_spans(parts: DataFrame, depths: tuple[int, ...], sizes=RANGES) -> list[DataFrame]:
+    """Repeated ranges of the pieces that are open, pass by pass."""
     spans = []
     parts = parts.withColumn("todo", F.lit(None).cast(TODO))
     for k, size in enumerate(sizes):
-        nodes = staged(ranges(parts, size, depth), "repeats-ranges")
+        nodes = staged(ranges(parts, size, depths), "repeats-ranges")
+        # a range that occurs twice as a whole is repeated, and still someone's partner if others are left in its bucket
+        kinds = nodes.groupBy("core1", "core2", "all1", "all2").agg(F.count("*").alias("times"), F.max("open").alias("any_open"))
+        kinds = staged(kinds, "repeats-kinds")
+        buckets = kinds.groupBy("core1", "core2").agg(F.count("*").alias("kinds"), F.sum("times").alias("c"), F.max("any_open").alias("opens"), F.max(F.col("any_open") & (F.col("times") == 1)).alias("goes_on"))
         # alone in its bucket, or only among runs that are finished: done
-        shared = nodes.groupBy("core1", "core2").agg(F.count("*").alias("c"), F.max("open").alias("any_open")).filter("c > 1 and any_open").select("core1", "core2")
-        left = nodes.join(shared, ["core1", "core2"])
-        twice = left.groupBy("all1", "all2").agg(F.count("*").alias("times"))
-        left = staged(left.join(twice, ["all1", "all2"]), "repeats-left")
+        buckets = staged(buckets.filter("c > 1 and opens").drop("c", "opens"), "repeats-buckets")
+        status = join_hot_safe(kinds.drop("any_open"), buckets, ["core1", "core2"], "kinds", _hot(kinds), "inner")
+        status = staged(status.select("all1", "all2", "times", "goes_on"), "repeats-status")
+        left = join_hot_safe(nodes.drop("core1", "core2"), status, ["all1", "all2"], "times", _hot(nodes), "inner")
+        left = staged(left, "repeats-left")
         spans.append(left.filter("open and times > 1"))
         if size == 1:
             break
-        ratio = size // sizes[k + 1]
-        # a range that occurs twice as a whole is still someone's partner if others are left in its bucket
-        open_buckets = left.filter("open and times = 1").select("core1", "core2").distinct()
-        goes_on = left.join(open_buckets, ["core1", "core2"], "left_semi")
-        todo = goes_on.groupBy("t1", "t2", "p0").agg(F.collect_set("q").alias("parents"))
-        todo = todo.select("t1", "t2", "p0", F.struct(F.lit(ratio).alias("ratio"), F.col("parents")).cast(TODO).alias("todo"))
-        parts = parts.drop("todo").join(todo, ["t1", "t2", "p0"])
+        todo = left.filter("goes_on").groupBy(*TEXT, "p0").agg(F.collect_set("q").alias("parents"))
+        todo = todo.select(*TEXT, "p0", F.struct(F.lit(size // sizes[k + 1]).alias("ratio"), F.col("parents")).cast(TODO).alias("todo"))
+        parts = parts.drop("todo").join(todo, [*TEXT, "p0"])
     return spans
 
 
-def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM) -> DataFrame:
-    """t1, t2, spans: for each text (by its hashes) the byte ranges covered by repeated windows, unmerged."""
-    found = runs(docs, depth, gram)
+def _hot(rows: DataFrame) -> int:
+    """Keys of at least this many rows are broadcast: 200 at most, whatever the corpus."""
+    return rows.count() // 200 + 1
+
+
+def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, words: int = WORDS, word_gram: int = WORD_GRAM) -> DataFrame:
+    """t1, t2, spans: for each text (by its hashes) the ranges of bytes and words covered by repeated windows, unmerged."""
+    depths = depth, words
+    found = staged(runs(docs, ((depth, gram), (words, word_gram))), "repeats-runs")
     kinds = staged(found.groupBy("anchor", "whole1", "whole2").agg(F.count("*").alias("times")), "repeats-kinds")
-    digits = kinds.groupBy("anchor").agg(F.sum("times").alias("total"), F.min("times").alias("least")).filter("total > 1")
+    digits = kinds.groupBy("anchor").agg(F.count("*").alias("kinds"), F.sum("times").alias("total"), F.min("times").alias("least")).filter("total > 1")
+    digits = staged(digits.drop("total"), "repeats-digits")
     # 0: repeated; 1: repeated, and a possible partner of runs that are not; 2: open
     kind = F.when(F.col("times") == 1, 2).when(F.col("least") == 1, 1).otherwise(0)
-    status = staged(kinds.join(digits, "anchor").select("whole1", "whole2", kind.alias("kind")), "repeats-status")
-    places = found.select("whole1", "whole2", "t1", "t2", "p0", "n", "j").join(status, ["whole1", "whole2"]).distinct()
-    places = staged(places, "repeats-places")
-    whole = places.filter("kind < 2").select("t1", "t2", F.col("p0").alias("s"), (F.col("p0") + F.col("n") - 1 + depth).alias("e"))
-
-    partners = places.filter("kind = 1").groupBy("whole1", "whole2").agg(F.min(F.struct("t1", "t2", "p0", "n", "j")).alias("x"))
-    wanted = partners.select("x.*", F.lit(False).alias("open")).unionByName(places.filter("kind = 2").select("t1", "t2", "p0", "n", "j", F.lit(True).alias("open")))
-    parts = staged(pieces(docs, wanted, depth), "repeats-pieces")
-    spans = whole
+    status = join_hot_safe(kinds, digits, "anchor", "kinds", _hot(kinds), "inner")
+    status = staged(status.select("whole1", "whole2", "times", kind.alias("kind")), "repeats-status")
+    places = join_hot_safe(found.drop("anchor"), status, ["whole1", "whole2"], "times", _hot(found), "inner")
+    places = staged(places.drop("times").distinct(), "repeats-places")
+    end = F.col("p0") + F.col("n") - 1 + F.when(F.col("level") == 0, depth).otherwise(words)
+    spans = places.filter("kind < 2").select(*TEXT, F.col("p0").alias("s"), end.alias("e"))
+
+    partners = places.filter("kind = 1").groupBy("whole1", "whole2").agg(F.min(F.struct(*TEXT, "p0", "n", "j")).alias("x"))
+    opens = places.filter("kind = 2").select(*TEXT, "p0", "n", "j", F.lit(True).alias("open"))
+    parts = staged(pieces(docs, partners.select("x.*", F.lit(False).alias("open")).unionByName(opens), depths), "repeats-pieces")
     at = F.col("p0") + F.col("j")
-    for s in finer_spans(parts, depth):
-        s = s.select("t1", "t2", "p0", "lo", "hi").join(parts.select("t1", "t2", "p0", "j"), ["t1", "t2", "p0"])
-        spans = spans.unionByName(s.select("t1", "t2", (at - F.col("hi")).alias("s"), (at - F.col("lo") + depth).alias("e")))
-    return staged(spans.groupBy("t1", "t2").agg(F.collect_list(F.struct("s", "e")).alias("spans")), "repeats-spans")
+    # what all windows of a range have in common must not be empty
+    for s in finer_spans(parts, depths, [r for r in RANGES if r <= min(depths)]):
+        s = s.select(*TEXT, "p0", "lo", "hi").join(parts.select(*TEXT, "p0", "j"), [*TEXT, "p0"])
+        end = at - F.col("lo") + F.when(F.col("level") == 0, depth).otherwise(words)
+        spans = spans.unionByName(s.select(*TEXT, (at - F.col("hi")).alias("s"), end.alias("e")))
+    return staged(spans.groupBy("t1", "t2").agg(F.collect_list(F.struct("level", "s", "e")).alias("spans")), "repeats-spans")
 
 
 def kept_runs(n: int, spans: list[tuple[int, int]]) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]:
@@ -276,23 +395,29 @@ def kept_runs(n: int, spans: list[tuple[int, int]]) -> tuple[list[tuple[int, int
     return [(a, b) for a, b in zip(edges[::2], edges[1::2], strict=True) if a < b], [tuple(r) for r in removed]
 
 
-def remove_repeats(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, texts: bool = True) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, removed (start:end, comma-joined) and, if asked for, kept bytes of each row of `docs`."""
+def remove_repeats(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, words: int = WORDS, word_gram: int = WORD_GRAM, texts: bool = True) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, removed (start:end, comma-joined), n_passage_words and, if asked for, kept bytes of each row of `docs`.
+
+    Bytes are removed by `depth` alone; n_passage_words counts the words covered by a passage of `words` words that also begins elsewhere.
+    """
     docs = with_hash(docs)
-    spans = repeated_spans(docs, depth, gram)
+    spans = repeated_spans(docs, depth, gram, words, word_gram)
     joined = docs.join(spans, ["t1", "t2"], "left").select("doc_id", "text", "spans")
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, removed string" + ", kept binary" * texts
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, removed string, n_passage_words long" + ", kept binary" * texts
     names = [c.split()[0] for c in schema.split(", ")]
-    types = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.binary())
+    types = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.binary())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = []
             for doc_id, text, found in zip(*batch.columns, strict=True):
                 data = text.as_py().encode("utf-8", "surrogatepass")
-                kept, removed = kept_runs(len(data), [(x["s"], x["e"]) for x in found.as_py() or ()])
+                ranges = [[(x["s"], x["e"]) for x in found.as_py() or () if x["level"] == level] for level in (0, 1)]
+                kept, removed = kept_runs(len(data), ranges[0])
                 rest = b"".join([data[a:b] for a, b in kept])
-                rows.append((doc_id.as_py(), len(data), len(data) - len(rest), len(removed), hashlib.sha256(rest).hexdigest(), ",".join(f"{a}:{b}" for a, b in removed), rest)[: len(names)])
+                passages = sum(b - a for a, b in kept_runs(0, ranges[1])[1])
+                digest, listed = hashlib.sha256(rest).hexdigest(), ",".join(f"{a}:{b}" for a, b in removed)
+                rows.append((doc_id.as_py(), len(data), len(data) - len(rest), len(removed), digest, listed, passages, rest)[: len(names)])
             columns = list(zip(*rows, strict=True)) if rows else [[]] * len(names)
             yield pa.record_batch([pa.array(c, t) for c, t in zip(columns, types, strict=False)], names=names)
 
