@@ -42,7 +42,16 @@ def staged(df: DataFrame, name: str, partition_by: str | None = None) -> DataFra
     path = f"{shared_dir(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     writer = df.write.mode("overwrite")
     (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Empties tables made by `staged` that nothing reads any more, as what was made of them is staged itself."""
+    for df in tables:
+        nothing = df.sparkSession.createDataFrame([], df.schema)
+        nothing.write.mode("overwrite").parquet(df.staged_path)
 
 
 def release(spark: SparkSession) -> None:

@@ -33,10 +33,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import join_hot_safe, map_in_arrow, staged, table, text_or_empty
+from gapfill.llm.common import discard, join_hot_safe, map_in_arrow, staged, table, text_or_empty
 
 DEPTH = 400
-GRAM = 200
+GRAM = 100
 #: Words of a passage that counts as repeated, and of its digits.
 WORDS = 50
 WORD_GRAM = 10
@@ -326,7 +326,7 @@ TODO = "struct<ratio: int, parents: array<int>>"
 
 
 def finer_spans(parts: DataFrame, depths: tuple[int, ...], sizes=RANGES) -> list[DataFrame]:
-    """Repeated ranges of the pieces that are open, pass by pass."""
+    """The ranges that are left of the pieces, pass by pass; those of open pieces that occur twice (times > 1) are repeated."""
     spans = []
     parts = parts.withColumn("todo", F.lit(None).cast(TODO))
     for k, size in enumerate(sizes):
@@ -341,7 +341,8 @@ def finer_spans(parts: DataFrame, depths: tuple[int, ...], sizes=RANGES) -> list
         status = staged(status.select("all1", "all2", "times", "goes_on"), "repeats-status")
         left = join_hot_safe(nodes.drop("core1", "core2"), status, ["all1", "all2"], "times", _hot(nodes), "inner")
         left = staged(left, "repeats-left")
-        spans.append(left.filter("open and times > 1"))
+        discard(nodes, kinds, buckets, status)
+        spans.append(left)
         if size == 1:
             break
         todo = left.filter("goes_on").groupBy(*TEXT, "p0").agg(F.collect_set("q").alias("parents"))
@@ -368,19 +369,22 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, words:
     status = staged(status.select("whole1", "whole2", "times", kind.alias("kind")), "repeats-status")
     places = join_hot_safe(found.drop("anchor"), status, ["whole1", "whole2"], "times", _hot(found), "inner")
     places = staged(places.drop("times").distinct(), "repeats-places")
+    discard(found, kinds, digits, status)
     end = F.col("p0") + F.col("n") - 1 + F.when(F.col("level") == 0, depth).otherwise(words)
     spans = places.filter("kind < 2").select(*TEXT, F.col("p0").alias("s"), end.alias("e"))
 
     partners = places.filter("kind = 1").groupBy("whole1", "whole2").agg(F.min(F.struct(*TEXT, "p0", "n", "j")).alias("x"))
     opens = places.filter("kind = 2").select(*TEXT, "p0", "n", "j", F.lit(True).alias("open"))
     parts = staged(pieces(docs, partners.select("x.*", F.lit(False).alias("open")).unionByName(opens), depths), "repeats-pieces")
-    at = F.col("p0") + F.col("j")
     # what all windows of a range have in common must not be empty
-    for s in finer_spans(parts, depths, [r for r in RANGES if r <= min(depths)]):
-        s = s.select(*TEXT, "p0", "lo", "hi").join(parts.select(*TEXT, "p0", "j"), [*TEXT, "p0"])
+    at, finer = F.col("p0") + F.col("j"), finer_spans(parts, depths, [r for r in RANGES if r <= min(depths)])
+    for found in finer:
+        s = found.filter("open and times > 1").select(*TEXT, "p0", "lo", "hi").join(parts.select(*TEXT, "p0", "j"), [*TEXT, "p0"])
         end = at - F.col("lo") + F.when(F.col("level") == 0, depth).otherwise(words)
         spans = spans.unionByName(s.select(*TEXT, (at - F.col("hi")).alias("s"), end.alias("e")))
-    return staged(spans.groupBy("t1", "t2").agg(F.collect_list(F.struct("level", "s", "e")).alias("spans")), "repeats-spans")
+    spans = staged(spans.groupBy("t1", "t2").agg(F.collect_list(F.struct("level", "s", "e")).alias("spans")), "repeats-spans")
+    discard(places, parts, *finer)
+    return spans
 
 
 def kept_runs(n: int, spans: list[tuple[int, int]]) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]:
