@@ -62,7 +62,11 @@ def release(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
-def broadcast_if_small(df: DataFrame, rows: int, most: int = 200_000) -> DataFrame:
+#: Rows (of a few hundred bytes at most) that may be broadcast.
+MOST_BROADCAST = 200_000
+
+
+def broadcast_if_small(df: DataFrame, rows: int, most: int = MOST_BROADCAST) -> DataFrame:
     """A broadcast hint if `rows`, counted beforehand, is within `most`; else Spark's own choice."""
     return F.broadcast(df) if rows <= most else df
 

@@ -1,10 +1,13 @@
-"""Personal data: patterns, and the terms around them that give an entity away.
+"""Personal data: patterns, and the terms that give an entity away.
 
-Patterns find e-mail addresses, IP addresses, card numbers and phone numbers. Beyond them, terms can reveal whom a text is about: how strongly is
-estimated from co-occurrence over the whole corpus. With N documents, of which f(e) mention entity e, f(t) contain term t, and c have t
-anywhere outside a mention of e, the pointwise information that t gives about e is log(N c / f(e) f(t)), and e itself
-carries log(N / f(e)). A term whose information reaches the share `REMOVE` of the entity's is removed wherever it stands in a text that mentions the entity, from the share
-`GENERALISE` on it is generalised. Estimates need at least `SUPPORT` different texts in which both occur, as copies are no evidence.
+Patterns find e-mail addresses, IP addresses, card numbers and phone numbers. Beyond them, terms can reveal whom a text is about, or
+that it holds personal data at all: how strongly is estimated from co-occurrence over the whole corpus, for every single entity (a
+value) and for each kind of entity as a whole. Counts are of different texts, as copies are no evidence. With N texts, of which f(e)
+mention entity e, f(t) contain term t, and c have t anywhere outside a mention of e, let p = f(e) / N. A text with t mentions e with
+the probability q = (c + p) / (f(t) + 1), shrunk towards p by one text. The information that t gives about e is log(q / p); e itself
+carries log(1 / p). Their ratio times the discounts c / (c + 1) and m / (m + 1), m the lesser of f(e) and f(t), is the disclosure of
+e by t: rare pairs count for less, none is left out. From `REMOVE` on a term is removed, from `GENERALISE` on it is generalised: terms that
+disclose a value in the texts that mention it, terms that disclose a kind (as whole runs of letters) wherever they stand.
 
 Only built-in functions are used. Positions come from the lengths of matches and of what lies between them. Patterns
 are written without backtracking where that changes nothing, so that long runs neither take quadratic time nor exhaust the stack.
@@ -19,13 +22,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapfill.llm.common import broadcast_if_small, staged, table, text_or_empty
+from gapfill.llm.common import MOST_BROADCAST, broadcast_if_small, join_hot_safe, staged, table, text_or_empty
 
 #: Kinds in the order in which spans of one start are listed; the last two are what the estimates add.
 KINDS = ("email", "ip", "card", "phone", "term", "hint")
-#: Code points on either side of a mention in which terms count: the whole text, as none is longer.
-CONTEXT = 2**31 - 1
-SUPPORT = 3
+#: The entity that stands for all values of a kind; no value looks like it.
+ANY = "*"
+#: Texts by which an estimate is shrunk.
+SHRINK = 1.0
 REMOVE = 0.75
 GENERALISE = 0.5
 
@@ -38,8 +42,8 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 TERM = r"\p{L}{2,}"
 
 
-def _places(text: Column, pattern: str) -> Column:
-    """Array of (start, end, value) of the leftmost non-overlapping matches."""
+def _places(text: Column, pattern: str, wanted=None) -> Column:
+    """Array of (start, end, value) of the leftmost non-overlapping matches; only of those whose value is `wanted`, if that is given."""
     values = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.split(text, pattern, -1)
     pairs = F.zip_with(F.slice(gaps, F.lit(1), F.size(values)), values, lambda g, v: F.struct(F.length(g).alias("gap"), v.alias("value")))
@@ -48,7 +52,8 @@ def _places(text: Column, pattern: str) -> Column:
     def step(acc, x):
         start = acc["at"] + x["gap"]
         end = start + F.length(x["value"])
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["value"].alias("value")))).alias("out"))
+        more = F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["value"].alias("value"))))
+        return F.struct(end.alias("at"), (more if wanted is None else F.when(wanted(x["value"]), more).otherwise(acc["out"])).alias("out"))
 
     return F.aggregate(pairs, nothing, step)["out"]
 
@@ -117,18 +122,24 @@ def with_mentions(docs: DataFrame) -> DataFrame:
 
 
 def mentioning(rows: DataFrame) -> DataFrame:
-    """t1, t2, copies, mentions, text of each different text that mentions an entity; `rows` from `with_mentions`."""
-    return rows.filter(F.size("mentions") > 0).groupBy("t1", "t2").agg(F.count("*").alias("copies"), F.first("mentions").alias("mentions"), F.first("text").alias("text"))
+    """t1, t2, mentions, text of each different text that mentions an entity; `rows` from `with_mentions`."""
+    return rows.filter(F.size("mentions") > 0).groupBy("t1", "t2").agg(F.first("mentions").alias("mentions"), F.first("text").alias("text"))
+
+
+def by_kind(texts: DataFrame) -> DataFrame:
+    """`texts` with every mention as one of its kind."""
+    kinds = F.transform("mentions", lambda m: F.struct(m["kind"].alias("kind"), F.lit(ANY).alias("entity"), m["start"].alias("start"), m["end"].alias("end")))
+    return texts.withColumn("mentions", kinds)
 
 
 def entity_terms(texts: DataFrame, entities: DataFrame) -> DataFrame:
-    """t1, t2, copies, mentions, kind, entity, runs, cut: for each text and each of the `entities` in it the runs of letters apart from a mention of it, and what mentions leave of others."""
+    """t1, t2, mentions, kind, entity, runs, cut: for each text and each of the `entities` in it the runs of letters apart from a mention of it, and what mentions leave of others."""
     wanted = broadcast_if_small(entities.select("kind", "entity"), entities.count())
     inside = texts.select("t1", "t2", F.explode("mentions").alias("m")).select("t1", "t2", "m.*").join(wanted, ["kind", "entity"], "left_semi")
     inside = inside.groupBy("t1", "t2").agg(F.collect_list(F.struct("kind", "entity", "start", "end")).alias("wanted"))
     text = F.col("text")
     # runs are worked out once a text, before its entities are dealt out
-    whole = texts.join(inside, ["t1", "t2"]).select("t1", "t2", "copies", "mentions", "wanted", text, _terms(text).alias("all"))
+    whole = texts.join(inside, ["t1", "t2"]).select("t1", "t2", "mentions", "wanted", text, _terms(text).alias("all"))
     each = whole.withColumn("e", F.explode(F.array_distinct(F.transform("wanted", lambda m: F.struct(m["kind"].alias("kind"), m["entity"].alias("entity"))))))
     own = F.filter("wanted", lambda m: (m["kind"] == F.col("e.kind")) & (m["entity"] == F.col("e.entity")))
     none = F.expr("cast(array() as array<struct<term: string, start: int, end: int>>)")
@@ -144,28 +155,71 @@ def entity_terms(texts: DataFrame, entities: DataFrame) -> DataFrame:
 
     each = each.withColumn("own", own)
     runs = F.filter("all", lambda w: F.exists("own", lambda m: _apart(m, w)))
-    return each.select("t1", "t2", "copies", "mentions", "e.kind", "e.entity", runs.alias("runs"), F.flatten(F.transform("own", cut)).alias("cut"))
+    return each.select("t1", "t2", "mentions", "e.kind", "e.entity", runs.alias("runs"), F.flatten(F.transform("own", cut)).alias("cut"))
+
+
+def _words(text: Column) -> Column:
+    return F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0))))
+
+
+def _hashed(docs: DataFrame) -> DataFrame:
+    text = text_or_empty()
+    return docs.select(F.xxhash64(text).alias("t1"), F.xxhash64(text, F.lit(1)).alias("t2"), text.alias("text"))
+
+
+def texts_by_term(docs: DataFrame, copies: DataFrame, wanted: DataFrame, n_wanted: int, n_rows: int) -> DataFrame:
+    """term, f_t: the number of different texts that hold each wanted term; `copies` (t1, t2, copies) names the texts that stand on several rows.
+
+    One pass over all words, which are counted by each task before they are shuffled. Of equal texts each row counts for its share.
+    """
+    rows = join_hot_safe(_hashed(docs), copies, ["t1", "t2"], "copies", n_rows // 200 + 1)
+    words = rows.select(F.coalesce(1 / F.col("copies"), F.lit(1.0)).alias("part"), _words(F.col("text")).alias("term"))
+    few = n_wanted <= MOST_BROADCAST
+    if few:
+        words = words.join(F.broadcast(wanted), "term", "left_semi")
+    counts = words.groupBy("term").agg(F.round(F.sum("part")).alias("f_t"))
+    return counts if few else counts.join(wanted, "term", "left_semi")
 
 
-def disclosures(docs: DataFrame, rows: DataFrame, texts: DataFrame, support: int = SUPPORT, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
-    """kind, entity, term, level (4 removed, 5 generalised), information, entity_information; `rows` from `with_mentions`, `texts` from `mentioning`."""
-    n = F.lit(float(rows.count()))
-    seen = texts.select("t1", "t2", "copies", F.explode("mentions").alias("m")).select("t1", "t2", "copies", "m.kind", "m.entity")
-    entities = seen.distinct().groupBy("kind", "entity").agg(F.count("*").alias("texts"), F.sum("copies").alias("f_e")).filter(F.col("texts") >= support)
+def disclosures(docs: DataFrame, rows: DataFrame, texts: DataFrame, shrink: float = SHRINK, remove: float = REMOVE, generalise: float = GENERALISE) -> DataFrame:
+    """kind, entity, term, level (4 removed, 5 generalised), disclosure; `rows` from `with_mentions`, `texts` from `mentioning`."""
+    per_text = rows.groupBy("t1", "t2").agg(F.count("*").alias("copies"))
+    n, n_rows = (x or 0 for x in per_text.agg(F.count("*"), F.sum("copies")).first())
+    copies = staged(per_text.filter("copies > 1"), "pii-copies")
+    both = texts.select("t1", "t2", "mentions").unionByName(by_kind(texts).select("t1", "t2", "mentions"))
+    seen = both.select("t1", "t2", F.explode("mentions").alias("m")).select("t1", "t2", "m.kind", "m.entity").distinct()
+    discount = lambda x: x / (x + 1)
+    # an entity or a pair that no f(t) can lift to the lower threshold is not followed further
+    entities = seen.groupBy("kind", "entity").agg(F.count("*").alias("f_e")).filter(discount(F.col("f_e")) * discount(F.col("f_e")) >= generalise)
     entities = staged(entities, "pii-entities")
+    found = entity_terms(texts, entities).unionByName(entity_terms(by_kind(texts), entities.filter(F.col("entity") == ANY)))
     # one row for each text, entity and term; counted by each task before they are shuffled
-    pairs = entity_terms(texts, entities).select("kind", "entity", "copies", F.explode(F.array_distinct(F.transform(F.concat("runs", "cut"), lambda w: w["term"]))).alias("term"))
-    pairs = pairs.groupBy("kind", "entity", "term").agg(F.count("*").alias("together"), F.sum("copies").alias("c")).filter(F.col("together") >= support)
-    pairs = staged(pairs.join(entities, ["kind", "entity"]), "pii-pairs")
-    # how many documents hold each of these terms: one pass over all words, counted before they are shuffled
-    wanted = broadcast_if_small(pairs.select("term").distinct(), pairs.count())
-    words = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text_or_empty()), F.lit(TERM), F.lit(0)))).alias("term"))
-    f_t = words.join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("f_t"))
-    information = F.log(n * F.col("c") / (F.col("f_e").cast("double") * F.col("f_t")))
-    out = pairs.join(f_t, "term").withColumn("information", information).withColumn("entity_information", F.log(n / F.col("f_e")))
-    share = F.col("information") / F.col("entity_information")
-    out = out.withColumn("level", F.when(F.col("entity_information") <= 0, None).when(share >= remove, 4).when(share >= generalise, 5))
-    return out.filter("level is not null").select("kind", "entity", "term", "level", "information", "entity_information")
+    pairs = found.select("kind", "entity", F.explode(F.array_distinct(F.transform(F.concat("runs", "cut"), lambda w: w["term"]))).alias("term"))
+    pairs = pairs.groupBy("kind", "entity", "term").agg(F.count("*").alias("c")).join(entities, ["kind", "entity"])
+    p, c, f_e = F.col("f_e") / F.lit(float(max(n, 1))), F.col("c"), F.col("f_e")
+
+    def disclosure(f_t: Column, least: Column) -> Column:
+        share = F.log((c + shrink * p) / (f_t + shrink) / p) / -F.log(p)
+        return F.when(p < 1, share * discount(c) * discount(least)).otherwise(F.lit(0.0))
+
+    pairs = staged(pairs.filter(disclosure(c, f_e) >= generalise), "pii-pairs")
+    f_t = texts_by_term(docs, copies, pairs.select("term").distinct(), pairs.count(), n_rows)
+    out = pairs.join(f_t, "term").withColumn("disclosure", disclosure(F.col("f_t"), F.least("f_e", "f_t")))
+    out = out.withColumn("level", F.when(F.col("disclosure") >= remove, 4).when(F.col("disclosure") >= generalise, 5))
+    return out.filter("level is not null").select("kind", "entity", "term", "level", "disclosure")
+
+
+def telling_places(docs: DataFrame, terms: DataFrame) -> DataFrame:
+    """t1, t2, start, end, level: where whole runs of letters are one of the terms (term, level) in any text."""
+    side = broadcast_if_small(terms, terms.count())
+    hits = _hashed(docs).select("t1", "t2", _words(F.col("text")).alias("term")).join(side, "term")
+    hits = hits.groupBy("t1", "t2").agg(F.map_from_entries(F.collect_set(F.struct("term", "level"))).alias("levels"))
+    hits = staged(hits, "pii-hits")
+    texts = _hashed(docs).join(broadcast_if_small(hits, hits.count()), ["t1", "t2"])
+    levels = F.col("levels")
+    places = _places(F.col("text"), TERM, lambda v: F.map_contains_key(levels, F.lower(v)))
+    places = texts.select("t1", "t2", "levels", F.explode(places).alias("x"))
+    return places.select("t1", "t2", "x.start", "x.end", F.element_at(levels, F.lower("x.value")).alias("level"))
 
 
 def find(docs: DataFrame, **thresholds) -> DataFrame:
@@ -173,11 +227,13 @@ def find(docs: DataFrame, **thresholds) -> DataFrame:
     rows = staged(with_mentions(docs), "pii-mentions")
     texts = staged(mentioning(rows), "pii-texts")
     telling = staged(disclosures(docs, rows, texts, **thresholds), "pii-disclosures")
-    told = staged(telling.select("kind", "entity").distinct(), "pii-told")
-    side = broadcast_if_small(telling.select("kind", "entity", "term", "level"), telling.count())
+    values = telling.filter(F.col("entity") != ANY)
+    side = broadcast_if_small(values.select("kind", "entity", "term", "level"), values.count())
     places = F.filter(F.concat("runs", "cut"), lambda w: F.forall("mentions", lambda m: _apart(m, w)))
-    places = entity_terms(texts, told).select("t1", "t2", "kind", "entity", F.explode(places).alias("x"))
+    places = entity_terms(texts, values.select("kind", "entity").distinct()).select("t1", "t2", "kind", "entity", F.explode(places).alias("x"))
     places = places.select("t1", "t2", "kind", "entity", "x.term", "x.start", "x.end").join(side, ["kind", "entity", "term"])
+    kinds = telling.filter(F.col("entity") == ANY).groupBy("term").agg(F.min("level").alias("level"))
+    places = places.select("t1", "t2", "start", "end", "level").unionByName(telling_places(docs, staged(kinds, "pii-kinds")))
     # one entity may call for removal where another is content with less
     places = places.groupBy("t1", "t2", "start", "end").agg(F.min("level").alias("rank"))
     extra = staged(places.groupBy("t1", "t2").agg(F.collect_list(F.struct("start", "rank", "end")).alias("extra")), "pii-extra")
@@ -210,4 +266,5 @@ def sanitised(docs: DataFrame, **options) -> DataFrame:
 def op3_pii_sanitisation(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find(table(spark, sf_dir, "documents"))
     count = lambda r: F.size(F.filter("base", lambda s: s["rank"] == r)).cast("long")
-    return found.select("doc_id", *[count(r).alias(f"n_{k}") for r, k in enumerate(KINDS[:4])], F.sha2(spans_text(F.col("base")).cast("binary"), 256).alias("base_sha256"), spans_text(F.col("all_spans")).alias("spans"))
+    counts = [count(r).alias(f"n_{k}") for r, k in enumerate(KINDS[:4])]
+    return found.select("doc_id", *counts, F.sha2(spans_text(F.col("base")).cast("binary"), 256).alias("base_sha256"), spans_text(F.col("all_spans")).alias("spans"), F.size("all_spans").cast("long").alias("n_spans"))

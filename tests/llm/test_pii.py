@@ -32,44 +32,45 @@ def base(text):
 
 def brute(texts):
     """All spans of each text, from sets of texts."""
-    copies = Counter(t or "" for t in texts)
-    docs = lambda ts: sum(copies[t] for t in ts)
-    distinct = sorted(copies)
+    distinct = sorted({t or "" for t in texts})
     e_in, near, near_at = defaultdict(set), defaultdict(set), defaultdict(list)
     words = {t: set(regex.findall(r"\p{L}{2,}", t.lower())) for t in distinct}
     for t in distinct:
         for s, rank, e, v in base(t):
             ent = (rank, v.lower() if rank == 0 else v if rank == 1 else re.sub("[^0-9]", "", v))
             e_in[ent].add(t)
-            a, b = max(0, s - pii.CONTEXT), min(len(t), e + pii.CONTEXT)
-            for lo, hi in ((a, s), (e, b)):
+            e_in[rank, "*"].add(t)
+            for lo, hi in ((0, s), (e, len(t))):
                 for m in regex.finditer(r"\p{L}{2,}", t[lo:hi]):
-                    x, y = m.start() + lo, m.end() + lo
-                    if (lo == a != s and a > 0 and lo != e and x == a) or (lo == e and b < len(t) and y == b):
-                        continue
-                    near[ent, m[0].lower()].add(t)
-                    near_at[t].append((ent, m[0].lower(), x, y))
-    df = Counter()
-    for t, ws in words.items():
-        df.update({w: copies[t] for w in ws})
+                    for x in (ent, (rank, "*")):
+                        near[x, m[0].lower()].add(t)
+                    near_at[t].append((ent, m[0].lower(), m.start() + lo, m.end() + lo))
+    df = Counter(w for ws in words.values() for w in ws)
     level = {}
     for (ent, w), ts in near.items():
-        if len(ts) >= pii.SUPPORT and len(e_in[ent]) >= pii.SUPPORT:
-            own = math.log(len(texts) / docs(e_in[ent]))
-            share = math.log(len(texts) * docs(ts) / (docs(e_in[ent]) * df[w])) / own if own > 0 else -1
+        p, c, f_e = len(e_in[ent]) / len(distinct), len(ts), len(e_in[ent])
+        least = min(f_e, df[w])
+        if p < 1 and df[w]:  # a piece that is left by a mention may be no word of any text
+            share = math.log((c + p) / (df[w] + 1) / p) / -math.log(p) * c / (c + 1) * least / (least + 1)
             if share >= pii.GENERALISE:
                 level[ent, w] = 4 if share >= pii.REMOVE else 5
+    kinds = defaultdict(lambda: 9)
+    for (ent, w), k in level.items():
+        if ent[1] == "*":
+            kinds[w] = min(kinds[w], k)
     out = []
     for t in texts:
         t = t or ""
         spans = [(s, r, e) for s, r, e, _ in base(t)]
         extra = {}
-        for ent, w, x, y in near_at[t]:
-            if (ent, w) in level and not any(s < y and x < e for s, _, e in spans):
-                extra[x, y] = min(level[ent, w], extra.get((x, y), 9))
+        found = [(x, y, level.get((ent, w), 9)) for ent, w, x, y in near_at[t]]
+        found += [(m.start(), m.end(), kinds[m[0].lower()]) for m in regex.finditer(r"\p{L}{2,}", t)]
+        for x, y, k in found:
+            if k < 9 and not any(s < y and x < e for s, _, e in spans):
+                extra[x, y] = min(k, extra.get((x, y), 9))
         every = sorted(spans + [(x, r, y) for (x, y), r in extra.items()])
         text = lambda xs: ",".join(f"{pii.KINDS[r]}:{s}:{e}" for s, r, e in xs)
-        out.append((*(sum(r == k for _, r, _ in spans) for k in range(4)), hashlib.sha256(text(spans).encode()).hexdigest(), text(every)))
+        out.append((*(sum(r == k for _, r, _ in spans) for k in range(4)), hashlib.sha256(text(spans).encode()).hexdigest(), text(every), len(every)))
     return out
 
 
@@ -79,7 +80,8 @@ def corpus():
     some = lambda n: " ".join(word() for _ in range(n))
     pieces = ["a@b.c@d.ee", "x.y@m-1.org", "a@b..c", "a@b.c%q@d.ee", "1.2.3.4.5.6.7.8", "999.1.1.1", "0000255.1.1.1", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (389) 555-5010", "+49 30 1234567.", "+1 2", "\U0001f600 +12345678901", "12345678901234567890", "@", "+", "1.2"]
     texts = [some(20) + r.choice([" ", ""]) + r.choice(pieces) + r.choice([" ", "\n", ","]) + some(20) + r.choice(pieces) for _ in range(60)]
-    texts += [f"{some(30)} zelda {w} mail zz@top.org tower {some(25)}" for w in ("un", "du", "tri", "qua")]
+    texts += [f"{some(30)} zelda {w} mail zz@top.org tower {some(25)}" for w in ("un", "du", "tri", "qua", "cin", "sis", "sep", "ott")]
+    texts += [f"{some(9)} secretive {some(9)} {k}.{k}.2.{k}" for k in range(1, 12)] + [f"secretive {some(40)}"]
     texts += [texts[0], texts[0], None, "", "1" * 30_000, "a" * 30_000, "a." * 20_000 + "@x.y", "1 " * 20_000, "+1" + " " * 30_000]
     return texts
 
@@ -91,7 +93,9 @@ def test_equals_brute_force(spark, tmp_path):
     rows = {r.doc_id: tuple(r)[1:] for r in pii.op3_pii_sanitisation(spark, str(tmp_path)).collect()}
     want = dict(enumerate(brute(texts)))
     assert rows == want
-    assert any("term:" in v[-1] for v in want.values())
+    assert any("term:" in v[-2] for v in want.values())
+    last = texts.index(next(t for t in texts if t and t.startswith("secretive")))
+    assert want[last][:4] == (0, 0, 0, 0) and want[last][-1]  # a term that tells of a kind, in a text without a mention
     clean = {r.doc_id: r.clean_text for r in pii.sanitised(df).collect()}
     assert clean[texts.index(None)] is None and "zelda" not in clean[61] and "[EMAIL]" in clean[61]
 
