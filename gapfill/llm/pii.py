@@ -4,7 +4,7 @@ Patterns find e-mail addresses, IP addresses, card numbers and phone numbers. Be
 that it holds personal data at all: how strongly is estimated from co-occurrence over the whole corpus, for every single entity (a
 value) and for each kind of entity as a whole. Counts are of different texts, as copies are no evidence. With N texts, of which f(e)
 mention entity e, f(t) contain term t, and c have t anywhere outside a mention of e, let p = f(e) / N. A text with t mentions e with
-the probability q = (c + p) / (f(t) + 1), shrunk towards p by one text. The information that t gives about e is log(q / p); e itself
+the probability q = (c + s p) / (f(t) + s), shrunk towards p by `SHRINK` texts, s. The information that t gives about e is log(q / p); e itself
 carries log(1 / p). Their ratio times the discounts c / (c + 1) and m / (m + 1), m the lesser of f(e) and f(t), is the disclosure of
 e by t: rare pairs count for less, none is left out. From `REMOVE` on a term is removed, from `GENERALISE` on it is generalised: terms that
 disclose a value in the texts that mention it, terms that disclose a kind (as whole runs of letters) wherever they stand.
@@ -29,7 +29,7 @@ KINDS = ("email", "ip", "card", "phone", "term", "hint")
 #: The entity that stands for all values of a kind; no value looks like it.
 ANY = "*"
 #: Texts by which an estimate is shrunk.
-SHRINK = 1.0
+SHRINK = 10.0
 REMOVE = 0.75
 GENERALISE = 0.5
 

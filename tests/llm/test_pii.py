@@ -51,7 +51,7 @@ def brute(texts):
         p, c, f_e = len(e_in[ent]) / len(distinct), len(ts), len(e_in[ent])
         least = min(f_e, df[w])
         if p < 1 and df[w]:  # a piece that is left by a mention may be no word of any text
-            share = math.log((c + p) / (df[w] + 1) / p) / -math.log(p) * c / (c + 1) * least / (least + 1)
+            share = math.log((c + pii.SHRINK * p) / (df[w] + pii.SHRINK) / p) / -math.log(p) * c / (c + 1) * least / (least + 1)
             if share >= pii.GENERALISE:
                 level[ent, w] = 4 if share >= pii.REMOVE else 5
     kinds = defaultdict(lambda: 9)
@@ -80,7 +80,7 @@ def corpus():
     some = lambda n: " ".join(word() for _ in range(n))
     pieces = ["a@b.c@d.ee", "x.y@m-1.org", "a@b..c", "a@b.c%q@d.ee", "1.2.3.4.5.6.7.8", "999.1.1.1", "0000255.1.1.1", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (389) 555-5010", "+49 30 1234567.", "+1 2", "\U0001f600 +12345678901", "12345678901234567890", "@", "+", "1.2"]
     texts = [some(20) + r.choice([" ", ""]) + r.choice(pieces) + r.choice([" ", "\n", ","]) + some(20) + r.choice(pieces) for _ in range(60)]
-    texts += [f"{some(30)} zelda {w} mail zz@top.org tower {some(25)}" for w in ("un", "du", "tri", "qua", "cin", "sis", "sep", "ott")]
+    texts += [f"{some(30)} zelda {w} mail zz@top.org tower {some(25)}" for w in map(some, [2] * 40)]
     texts += [f"{some(9)} secretive {some(9)} {k}.{k}.2.{k}" for k in range(1, 12)] + [f"secretive {some(40)}"]
     texts += [texts[0], texts[0], None, "", "1" * 30_000, "a" * 30_000, "a." * 20_000 + "@x.y", "1 " * 20_000, "+1" + " " * 30_000]
     return texts
@@ -101,11 +101,11 @@ def test_equals_brute_force(spark, tmp_path):
 
 
 def test_terms_far_from_a_mention_disclose(spark):
-    fill = lambda k, n: " ".join(f"{a}{b}" for a in "pqrst"[k] for b in ["uv"] * n)
-    texts = [f"Zelda {fill(k, 60)} mail zz@top.org {fill(k, 60)} Towerstreet {fill(k, 60)} zelda" for k in range(4)] + [f"other text {k}" for k in range(40)]
+    fill = lambda k, n: " ".join(f"{a}{b}" for a in "pqrstlmnok"[k] for b in ["uv"] * n)
+    texts = [f"Zelda {fill(k, 60)} mail zz@top.org {fill(k, 60)} Towerstreet {fill(k, 60)} zelda" for k in range(10)] + [f"other text {k}" for k in range(100)]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     clean = {r.doc_id: r.clean_text.lower() for r in pii.sanitised(df).collect()}
-    for k in range(4):
+    for k in range(10):
         assert "zelda" not in clean[k] and "towerstreet" not in clean[k] and fill(k, 60) in clean[k]
 
 
