@@ -30,6 +30,18 @@ ORDER_PRESETS = {
     "assoc_over_part": (2, 1, 3, 4),
 }
 DEFAULT_ORDER = "tied_assoc_share"
+#: Groups of kinds, and orders that are no weak orders, as pairs of a better and a worse group.
+GROUPS = {"sub": (1, 2), "part": (3, 4, 9, 10), "assoc": (5, 11), "share": (6, 7, 12, 13), "indirect": (8, 14)}
+PARTIAL_PRESETS = {
+    "assoc_aside": (
+        ("sub", "part"), ("sub", "assoc"), ("sub", "share"), ("sub", "indirect"), ("part", "share"), ("part", "indirect"),
+        ("assoc", "indirect"), ("share", "indirect"),
+    ),
+    "share_aside": (
+        ("sub", "part"), ("sub", "assoc"), ("sub", "share"), ("sub", "indirect"), ("part", "assoc"), ("part", "indirect"),
+        ("assoc", "indirect"), ("share", "indirect"),
+    ),
+}
 CON_PRESETS = ("standard", "no_share", "no_possibly")
 
 
@@ -94,6 +106,22 @@ def comparable(a: int, b: int, order: str = DEFAULT_ORDER) -> bool:
     return t[a] != t[b]
 
 
+def partial_order(preset: str) -> frozenset[tuple[int, int]]:
+    """(better, worse) pairs of kinds of one of the presets that are partial orders."""
+    return frozenset((a, b) for better, worse in PARTIAL_PRESETS[preset] for a in GROUPS[better] for b in GROUPS[worse])
+
+
+def heights(better: frozenset[tuple[int, int]], kinds=KINDS) -> dict[int, int]:
+    """Length of the longest chain of better kinds above each kind; an error if the relation is no strict partial order."""
+    above = {k: {a for a, b in better if b == k} for k in kinds}
+    if any(k in above[k] or any(above[a] - above[k] for a in above[k]) for k in kinds):
+        raise ValueError("the relation is not a strict partial order")
+    out: dict[int, int] = {}
+    for k in sorted(kinds, key=lambda k: len(above[k])):
+        out[k] = 1 + max((out[a] for a in above[k]), default=-1)
+    return out
+
+
 def check_weak_order(better: set[tuple[int, int]], kinds=KINDS) -> dict[int, int]:
     """Tiers of a relation given as (better, worse) pairs; an error if incomparability is not transitive.
 
@@ -120,10 +148,25 @@ class KindRegistry:
     #: Kinds whose runs count as one step, and pairs that cost one more where they meet.
     merging: tuple[int, ...] = (HAS, PARTOF)
     turning: tuple[tuple[int, int], ...] = ((ISA, MAYBE), (MAYBE, ISA))
+    #: (better, worse) pairs if the order is only partial; `tier` then holds heights, which decide nothing.
+    better: frozenset[tuple[int, int]] | None = None
 
     @classmethod
-    def of(cls, con: str = "standard", order: str | tuple = DEFAULT_ORDER) -> KindRegistry:
-        return cls(con=con_table(con), tier=tiers(order))
+    def of(cls, con: str = "standard", order: str | tuple | frozenset = DEFAULT_ORDER) -> KindRegistry:
+        """`order` is the name of a preset, four tiers, or a set of (better, worse) pairs."""
+        better = partial_order(order) if order in PARTIAL_PRESETS else order if isinstance(order, frozenset) else None
+        return cls(con=con_table(con), tier=tiers(order) if better is None else heights(better), better=better)
+
+    def beats(self, a: int, b: int) -> bool:
+        return (a, b) in self.better if self.better is not None else self.tier[a] < self.tier[b]
+
+    def reach(self, kind: int) -> set[int]:
+        """The kinds that a path of this kind can have after any number of further edges."""
+        out, new = set(), {kind}
+        while new:
+            out |= new
+            new = {self.con[a, b] for a in new for b in PRIMARY} - out
+        return out
 
     @property
     def kinds(self) -> tuple[int, ...]:

@@ -16,11 +16,12 @@ from pyspark.sql import functions as F
 from gapfill.functions.kinds import DEFAULT_ORDER, ISA, KindRegistry
 from gapfill.functions.labels import compose_kind, extend_len, tier_of
 from gapfill.plans.durable import durable
-from gapfill.sources.schema_graph import SchemaGraph
+from gapfill.sources.schema_graph import BROADCAST_EDGES, SchemaGraph
 
 #: Bounds (one row for each expression) are broadcast up to so many expressions.
 BROADCAST_EXPRESSIONS = 1_000_000
 
+FOUND_COLUMNS = ("query_id", "root", "target", "path", "edges", "kinds", "kind", "len")
 PATH_COLUMNS = ("query_id", "root", "target", "path", "kind", "len", "tier", "steps")
 
 
@@ -40,7 +41,8 @@ class Options:
     prune: bool = True
     trim: bool = False  # leave out classes from which the target cannot be reached at all
     max_len: int | None = None
-    max_rows: int | None = None
+    max_rows: int | None = None  # an error if a round of the frontier makes more prefixes
+    engine: str = "auto"  # "frontier", or "grouped": one depth-first search an expression, for schemas that fit a task
     registry: KindRegistry | None = None
 
     def kinds(self) -> KindRegistry:
@@ -53,7 +55,10 @@ class Trace:
 
     count_pruned: bool = False  # costs a job a round
     rows: list[tuple[int, int, int, int | None]] = field(default_factory=list)  # round, prefixes made, found, pruned
-    truncated: bool = False
+
+
+class TooManyPrefixes(RuntimeError):
+    """A round of the search made more prefixes than the options allow; there is no answer then."""
 
 
 def expressions(spark: SparkSession, rows) -> DataFrame:
@@ -98,12 +103,21 @@ def ranked(options: Options) -> tuple[Column, Column]:
 def agg_star(paths: DataFrame, by: list[str], options: Options) -> DataFrame:
     """The paths of the best tier whose length is among the E lowest, within each group; adds `tier`.
 
-    The best tier comes from a combined aggregate, so most losers never reach the ranking.
+    The best tier comes from a combined aggregate, so most losers never reach the ranking. Under a partial order a path
+    stays if no path of its group is of a better kind.
     """
     tier, length = ranked(options)
+    r = options.kinds()
     paths = paths.withColumn("tier", tier)
-    best = paths.groupBy(*by).agg(F.min("tier").alias("tier"))
-    kept = paths.join(best, [*by, "tier"], "left_semi")
+    if options.use_kind and r.better is not None:
+        there = paths.groupBy(*by).agg(F.collect_set("kind").alias("_kinds"))  # 14 kinds at most
+        n = max(r.kinds)
+        beats = F.expr("array(" + ", ".join(str(r.beats(a, b)).lower() for a in range(1, n + 1) for b in range(1, n + 1)) + ")")
+        beaten = F.exists("_kinds", lambda k: F.element_at(beats, ((k - 1) * n + F.col("kind")).cast("int")))
+        kept = paths.join(there, by).filter(~beaten).drop("_kinds")
+    else:
+        best = paths.groupBy(*by).agg(F.min("tier").alias("tier"))
+        kept = paths.join(best, [*by, "tier"], "left_semi")
     return kept.withColumn("_n", F.dense_rank().over(Window.partitionBy(*by).orderBy(length))).filter(F.col("_n") <= options.e).drop("_n")
 
 
@@ -138,52 +152,76 @@ def preempt(paths: DataFrame, own_overrides: bool = True) -> DataFrame:
 
 
 def bounds(labels: DataFrame, options: Options) -> DataFrame:
-    """For each expression the best tier found and the E-th lowest length in it (null if there are fewer)."""
+    """For each expression the best tier found, its E lowest lengths, and the last of them (null if there are fewer)."""
     top = labels.groupBy("query_id").agg(F.collect_set(F.struct("tier", "length")).alias("x"))
     best = F.array_min(F.transform("x", lambda v: v["tier"]))
-    lengths = F.array_sort(F.transform(F.filter("x", lambda v: v["tier"] == best), lambda v: v["length"]))
-    return top.select("query_id", best.alias("best"), F.get(lengths, F.lit(options.e - 1)).alias("limit"))
+    lengths = F.slice(F.array_sort(F.transform(F.filter("x", lambda v: v["tier"] == best), lambda v: v["length"])), 1, options.e)
+    return top.select("query_id", best.alias("best"), lengths.alias("lengths"), F.get(lengths, F.lit(options.e - 1)).alias("limit"))
+
+
+def fits_a_task(graph: SchemaGraph, options: Options) -> bool:
+    """Whether expressions are searched one by one in tasks that hold the schema, instead of all in one frontier."""
+    if options.engine not in ("auto", "frontier", "grouped"):
+        raise ValueError(f"no engine {options.engine!r}")
+    return options.engine == "grouped" or (options.engine == "auto" and options.max_rows is None and graph.n_edges <= BROADCAST_EDGES)
 
 
 def search(exprs: DataFrame, graph: SchemaGraph, options: Options | None = None, trace: Trace | None = None) -> DataFrame:
-    """All complete paths that the bound lets through, with their state columns."""
-    options, trace = options or Options(), trace if trace is not None else Trace()
-    n_exprs = exprs.count()
-    frontier, found, labels, round_ = seed(exprs, graph), [], None, 0
-    prune = options.prune and options.preempt != "before"
+    """All complete paths that the bound lets through: query_id, root, target, path, edges, kinds, kind, len.
+
+    A schema that can be sent to every task is searched there, one job for any number of expressions; a larger one, or a search
+    that is traced, round by round in one frontier. Both give the same answers.
+    """
+    options = options or Options()
+    if trace is None and fits_a_task(graph, options):
+        from gapfill.operators.dfs import traverse
+
+        found = traverse(exprs, graph, options, "exact" if options.prune else "brute", every=True)
+        return found.filter("path is not null").select(*FOUND_COLUMNS)
+    return frontier_search(seed(exprs, graph), graph, options, trace, exprs.count()).select(*FOUND_COLUMNS)
+
+
+def frontier_search(frontier: DataFrame, graph: SchemaGraph, options: Options, trace: Trace | None = None, n_exprs: int = 1, bounded: bool = True, name: str = "round") -> DataFrame:
+    """Rounds of one edge from the given partial paths to all finds, with their state columns; without `bounded` no find ends another's search.
+
+    A partial order sets no bound: which lengths count is known only in the end.
+    """
+    trace, found, labels, round_ = trace if trace is not None else Trace(), [], None, 0
+    prune = bounded and options.prune and options.preempt != "before" and options.kinds().better is None
     tier, length = ranked(options)
     useful = None
     if options.trim and not options.target_node:
-        useful = useful_classes(graph, exprs).withColumnRenamed("class_id", "node")
+        useful = useful_classes(graph, frontier.select("target").distinct()).withColumnRenamed("class_id", "node")
         useful = F.broadcast(useful) if useful.count() <= BROADCAST_EXPRESSIONS else useful
     while True:
         round_ += 1
         # counted while it is written, without a job of its own
-        seen = Observation(f"round-{round_}")
+        seen = Observation(f"{name}-{round_}")
         step = expand(frontier, graph, options).observe(seen, F.count(F.lit(1)).alias("made"), F.count(F.when(F.col("found"), 1)).alias("hits"))
-        step = durable(step, f"round-{round_}")
+        step = durable(step, f"{name}-{round_}")
         made, hits = seen.get["made"], seen.get["hits"]
         if not made:
             break
+        if options.max_rows is not None and made > options.max_rows:
+            raise TooManyPrefixes(f"round {round_} made {made} prefixes")
         if hits:
             found.append(step.filter("found"))
-            new = found[-1].select("query_id", tier.alias("tier"), length.alias("length")).distinct()
-            labels = new if labels is None else labels.unionByName(new)
+            if prune:  # one row an expression, and no plan that grows with the rounds
+                new = found[-1].select("query_id", tier.alias("tier"), length.alias("length"))
+                labels = new if labels is None else labels.select("query_id", "best", F.explode("lengths").alias("length")).select("query_id", F.col("best").alias("tier"), "length").unionByName(new)
+                labels = durable(bounds(labels, options), "bounds")
         frontier = step.filter("not sink")
         if useful is not None:
             frontier = frontier.join(useful, ["target", "node"], "left_semi").select(*step.columns)
         if options.max_len is not None:
             frontier = frontier.filter(F.size("edges") < options.max_len)
-        if prune and labels is not None:
-            limit = bounds(labels, options)
+        if labels is not None:
+            limit = labels.drop("lengths")
             limit = F.broadcast(limit) if n_exprs <= BROADCAST_EXPRESSIONS else limit
             frontier = frontier.join(limit, "query_id", "left").filter(
                 F.col("best").isNull() | (tier < F.col("best")) | ((tier == F.col("best")) & (F.col("limit").isNull() | (length <= F.col("limit"))))
             ).drop("best", "limit")
         trace.rows.append((round_, made, hits, made - frontier.count() if trace.count_pruned else None))
-        if options.max_rows is not None and made > options.max_rows:
-            trace.truncated = True
-            break
     if not found:
         return step.filter("found")
     out = found[0]
@@ -237,7 +275,7 @@ def inherit_only(exprs: DataFrame, graph: SchemaGraph) -> DataFrame:
 def complete_segments(spark: SparkSession, query_id: str, root: str, segments: list[tuple[str, str]], graph: SchemaGraph, options: Options | None = None, scope: str = "path") -> DataFrame:
     """A path with several gaps and fixed steps: `segments` are ("~", name) or (connector, name).
 
-    Partial paths run through the segments in one frontier; only whole paths are compared. With scope "segment" a
+    Partial paths run through the segments in one frontier; only whole paths are compared, and those found bound the rest. With scope "segment" a
     class may come back in a later segment.
     """
     options = options or Options()
@@ -252,18 +290,8 @@ def complete_segments(spark: SparkSession, query_id: str, root: str, segments: l
             step = expand(current, graph, options)
             current = durable(step.filter(F.col("found") & (F.col("last") == codes[connector])), f"segment-{at}")
             continue
-        ends, frontier = [], current
-        while True:
-            step = durable(expand(frontier, graph, options), f"segment-{at}")
-            ends.append(step.filter("found"))
-            frontier = step.filter("not sink")
-            if options.max_len is not None:
-                frontier = frontier.filter(F.size("edges") < options.max_len)
-            if frontier.isEmpty():
-                break
-        current = ends[0]
-        for f in ends[1:]:
-            current = current.unionByName(f)
+        # classes from which the segment's end cannot be reached are left out; in the last one whole paths set the bound
+        current = frontier_search(current, graph, replace(options, trim=True), bounded=at == len(segments) - 1, name=f"segment-{at}")
         current = durable(current, f"segment-{at}")
     return finish(current, options).select(*PATH_COLUMNS, "edges", "kinds")
 
@@ -295,6 +323,7 @@ def useful_classes(graph: SchemaGraph, targets: DataFrame | list[str]) -> DataFr
 
 def recursive_sql(root: str, target: str, edges_view: str = "edges", limit: int = 100) -> str:
     """SQL text that lists all acyclic paths of one expression with a recursive common table expression."""
+    root, target = (x.replace("\\", "\\\\").replace("'", "\\'") for x in (root, target))
     return f"""
     WITH RECURSIVE walk(node, path, visited, found) MAX RECURSION LEVEL {limit} AS (
       SELECT '{root}', '{root}', array('{root}'), false

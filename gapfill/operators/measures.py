@@ -108,38 +108,40 @@ def efficiency_profile(exprs: DataFrame, graph: SchemaGraph, mode: str = "dfs",
     return df.select("query_id", "calls", "seconds", (F.col("seconds") / F.col("calls") * 1000).alias("ms_per_call"), "n_paths", F.row_number().over(up).alias("place"), F.sum("calls").over(up.rowsBetween(Window.unboundedPreceding, 0)).alias("calls_so_far"))
 
 
-def planted_effectiveness(spark: SparkSession, seeds=(1, 2, 3), hubs: int = 3, e_values=(1, 2, 3, 4, 5), classes: int = 92, relationships: int = 364) -> DataFrame:
-    """seed, e, variant, recall, precision on synthetic schemas whose intents are fixed before any search with hubs.
+def planted_effectiveness(spark: SparkSession, seeds=(1, 2, 3), e_values=(1, 2, 3, 4, 5), shape: dict | None = None, distance: int | None = None) -> DataFrame:
+    """seed, e, variant, recall, precision, n_returned, steps on synthetic schemas whose intents are fixed before any search with hubs.
 
-    Intents are the best paths of a schema without auxiliary classes. Then hubs that mean nothing are tied to many
-    classes, and the same expressions are completed with and without excluding them. Schemas of all seeds are searched together.
+    Intents are the best paths of a schema without auxiliary classes. Then hubs that mean nothing are tied to
+    others, and the same expressions are completed with and without excluding them. Schemas of all seeds are searched together.
     """
-    from gapfill.operators.dfs import exact_grouped
     from gapfill.sources import catalogs
 
+    shape = shape or catalogs.PUBLISHED
+    distance = catalogs.PUBLISHED_DISTANCE if distance is None else distance
     plain, tied, exprs = [], [], []
     for seed in seeds:
         mark = lambda x, seed=seed: x if x in catalogs.PRIMITIVES else f"s{seed}_{x}"
+        rows = catalogs.synthetic_rows(seed, **shape)
+        own = [r for r in rows if not r[0].startswith("aux")]
         move = lambda rows: [(mark(r[0]), r[1], mark(r[2]), *r[3:]) for r in rows]  # noqa: E731, B023
-        own = catalogs.synthetic_rows(seed, classes, relationships)
-        more = [r for r in catalogs.synthetic_rows(seed, classes, relationships, hubs=hubs) if r[0].startswith("aux")]
         plain += move(own)
-        tied += move(own) + move(more)
-        exprs += [(q, mark(root), target) for q, root, target in catalogs.synthetic_expressions(seed, own)]
+        tied += move(rows)
+        exprs += [(q, mark(root), target) for q, root, target in catalogs.synthetic_expressions(seed, own, distance=distance)]
     asked = spark.createDataFrame(exprs, "query_id string, root string, target string")
     build = lambda rows: SchemaGraph.from_rows(spark, rows, catalogs.PRIMITIVES)
-    intended = durable(exact_grouped(asked, build(plain)).select("query_id", "path"), "planted-intents")
+    intended = durable(complete(asked, build(plain)).select("query_id", "path"), "planted-intents")
     reachable = asked.join(intended.select("query_id").distinct(), "query_id", "left_semi")
     with_hubs, out = build(tied), None
-    excluded = [f"s{s}_aux{h}" for s in seeds for h in range(hubs)]
+    excluded = [f"s{s}_aux{h}" for s in seeds for h in range(shape["hubs"])]
     for name, graph in (("none", with_hubs), ("hubs excluded", with_hubs.without(excluded))):
-        found = durable(exact_grouped(reachable, graph, Options(e=max(e_values))), "planted")
-        answers = sliced(found, Options(), e_values)
+        found = durable(search(reachable, graph, Options(e=max(e_values))), "planted")
+        answers = durable(sliced(found, Options(), e_values), "planted-answers")
         for e in e_values:
-            part = per_query(answers.filter(F.col("e") == e), intended, reachable)
-            part = part.select(F.regexp_extract("query_id", r"S(\d+)_", 1).cast("int").alias("seed"), F.lit(e).alias("e"), F.lit(name).alias("variant"), "recall", "precision", "n_returned")
+            of_e = answers.filter(F.col("e") == e)
+            part = per_query(of_e, intended, reachable).join(of_e.groupBy("query_id").agg(F.avg("steps").alias("steps")), "query_id", "left")
+            part = part.select(F.regexp_extract("query_id", r"S(\d+)_", 1).cast("int").alias("seed"), F.lit(e).alias("e"), F.lit(name).alias("variant"), "recall", "precision", "n_returned", "steps")
             out = part if out is None else out.unionByName(part)
-    return out.groupBy("seed", "e", "variant").agg(F.avg("recall").alias("recall"), F.avg("precision").alias("precision"), F.avg("n_returned").alias("n_returned"))
+    return out.groupBy("seed", "e", "variant").agg(*(F.avg(c).alias(c) for c in ("recall", "precision", "n_returned", "steps")))
 
 
 def schema_scale(spark: SparkSession, sizes=(92, 1000, 10_000), e: int = 2) -> DataFrame:

@@ -30,10 +30,12 @@ class PathAlgebra:
     theta: float
     better: Callable[[Column, Column], Column] | None
     distributive: bool = True
+    #: AGG over plain values, where it keeps a single one.
+    best: Callable | None = None
 
 
-SHORTEST = PathAlgebra("shortest", lambda a, b: a + b, F.min, 0, lambda new, old: new < old)
-RELIABLE = PathAlgebra("reliable", lambda a, b: a * b, F.max, 1, lambda new, old: new > old)
+SHORTEST = PathAlgebra("shortest", lambda a, b: a + b, F.min, 0, lambda new, old: new < old, best=min)
+RELIABLE = PathAlgebra("reliable", lambda a, b: a * b, F.max, 1, lambda new, old: new > old, best=max)
 #: Sums over all paths of an acyclic graph; quantities multiply along a path.
 BILL_OF_MATERIALS = PathAlgebra("bill_of_materials", lambda a, b: a * b, F.sum, 1, None)
 
@@ -139,8 +141,17 @@ def caution_pairs(spark: SparkSession, registry: KindRegistry | None = None, suf
 def caution_sets(registry: KindRegistry, suffix_kinds: str = "all") -> dict[int, set[int]]:
     """The same as a table for the depth-first search, from 14 x 14 x 14 look-ups."""
     suffixes = registry.kinds if suffix_kinds == "all" else PRIMARY
-    t, con = registry.tier, registry.con
-    return {b: {a for a in registry.kinds if t[a] < t[b] and any(t[con[a, c]] == t[con[b, c]] for c in suffixes)} for b in registry.kinds}
+    con = registry.con
+    beats = registry.beats
+    undone = lambda a, b: not beats(a, b) and not beats(b, a)
+    return {b: {a for a in registry.kinds if beats(a, b) and any(undone(con[a, c], con[b, c]) for c in suffixes)} for b in registry.kinds}
+
+
+def order_conflicts(registry: KindRegistry) -> list[tuple[int, int, int]]:
+    """(a, b, c): a is better than b, c is incomparable to both, so that keeping the best depends on the sequence of comparisons once
+    lengths decide among incomparable kinds; none for a weak order."""
+    free = lambda x, y: not registry.beats(x, y) and not registry.beats(y, x)
+    return [(a, b, c) for a, b, c in product(registry.kinds, repeat=3) if registry.beats(a, b) and free(a, c) and free(b, c)]
 
 
 def safe_dominance(registry: KindRegistry) -> set[tuple[int, int]]:

@@ -6,20 +6,24 @@ import os
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def durable(df: DataFrame, name: str) -> DataFrame:
-    """`df` written as Parquet and read again: its lineage ends here, and losing an executor costs nothing.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, as `spark.checkpoint.dir` names it; a local one only if that is unset on one machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
+    base = os.path.join(tempfile.gettempdir(), "checkpoints")
+    os.makedirs(base, exist_ok=True)
+    return "file://" + base
+
 
-    The folder is the session's `spark.checkpoint.dir`; a local one only if that is unset, as in tests.
-    """
+def durable(df: DataFrame, name: str) -> DataFrame:
+    """`df` written as Parquet and read again: its lineage ends here, and losing an executor costs nothing."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = os.path.join(tempfile.gettempdir(), "checkpoints")
-        os.makedirs(base, exist_ok=True)
-        base = "file://" + base
-    path = f"{base.rstrip('/')}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

@@ -6,7 +6,7 @@ composition, tiers and lengths are written out as SQL rules.
 
 from __future__ import annotations
 
-from gapfill.functions.kinds import GLYPHS, INVERSE, ORDER_PRESETS
+from gapfill.functions.kinds import CON_PRESETS, GLYPHS, GROUPS, INVERSE, ORDER_PRESETS, PARTIAL_PRESETS
 from gapfill.sources.catalogs import COMMERCE, INTENTS, LOG_EXPRESSIONS, PRIMITIVES, SAMPLE_EXPRESSIONS
 
 
@@ -105,6 +105,59 @@ def complete(e: int = 1, preempt: str = "after", kind: bool = True, use_length:
     return f"{walk_cte(**walk)}, {tail} {select} FROM p2"
 
 
+def beats_rule(a: str, b: str, preset: str) -> str:
+    """Whether kind `a` is better than kind `b` in a partial order."""
+    among = lambda x, group: f"{x} IN ({', '.join(map(str, GROUPS[group]))})"
+    return "(" + " OR ".join(f"({among(a, better)} AND {among(b, worse)})" for better, worse in PARTIAL_PRESETS[preset]) + ")"
+
+
+def complete_partial(preset: str, e: int = 1) -> str:
+    """Best completions under a partial order: no path of a better kind, and the length among the E lowest of those left."""
+    return f"""{walk_cte()}, top AS (SELECT * FROM paths p WHERE NOT EXISTS (SELECT 1 FROM paths x WHERE x.query_id = p.query_id AND {beats_rule("x.kind", "p.kind", preset)})),
+    ranked AS (SELECT *, dense_rank() OVER (PARTITION BY query_id ORDER BY len) AS place FROM top),
+    p1 AS (SELECT * EXCLUDE (place) FROM ranked WHERE place <= {e}), {preempted('p1', 'p2')} {SELECT} FROM p2"""
+
+
+def conflicts(preset: str) -> str:
+    better = lambda a, b: beats_rule(f"{a}.k", f"{b}.k", preset)
+    free = lambda a, b: f"NOT {better(a, b)} AND NOT {better(b, a)}"
+    return f"""WITH kinds AS (SELECT unnest(range(1, 15))::INT AS k) SELECT '{preset}' AS preset, a.k AS a, b.k AS b, c.k AS c FROM kinds a, kinds b, kinds c
+      WHERE {better("a", "b")} AND {free("a", "c")} AND {free("b", "c")}"""
+
+
+def effectiveness_by_preset(e: int) -> str:
+    """Mean recall and precision of the sample expressions for each order and composition preset."""
+    parts = []
+    for con in CON_PRESETS:
+        for order in (*ORDER_PRESETS, *PARTIAL_PRESETS):
+            if order in PARTIAL_PRESETS and con != "standard":
+                continue
+            found = complete_partial(order, e) if order in PARTIAL_PRESETS else complete(e, order=order, con=con)
+            parts.append(f"""SELECT '{order}' AS ordering, '{con}' AS composition, q.query_id, u.n AS n_u, coalesce(s.n, 0) AS n_s, coalesce(s.b, 0) AS n_b
+              FROM ({values([(x[0],) for x in SAMPLE_EXPRESSIONS])}) q(query_id)
+              LEFT JOIN (SELECT query_id, count(*) AS n FROM ({values(INTENTS)}) u(query_id, path) GROUP BY 1) u USING (query_id)
+              LEFT JOIN (SELECT f.query_id, count(*) AS n, count(u.path) AS b FROM ({found}) f
+                LEFT JOIN ({values(INTENTS)}) u(query_id, path) ON u.query_id = f.query_id AND u.path = f.path GROUP BY 1) s USING (query_id)""")
+    return f"""SELECT ordering, composition, round(avg(n_b / n_u), 6) AS recall, round(avg(CASE WHEN n_s > 0 THEN n_b / n_s END), 6) AS precision, sum(n_s)::BIGINT AS n_returned
+      FROM ({" UNION ALL ".join(parts)}) GROUP BY 1, 2"""
+
+
+#: How many objects or values each best completion of the sample expressions reaches.
+TARGET_COUNTS = {
+    "customer@>party.name": "SELECT count(DISTINCT c_name) FROM customer",
+    "urgent_open_order@>open_order@>orders.customer@>party.name": "SELECT count(DISTINCT c_name) FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderstatus = 'O' AND o_orderpriority = '1-URGENT'",
+    "region$>nation.party.acctbal": "SELECT count(DISTINCT x) FROM (SELECT c_acctbal AS x FROM customer UNION SELECT s_acctbal FROM supplier)",
+    "lineitem.part.name": "SELECT count(DISTINCT p_name) FROM part WHERE p_partkey IN (SELECT l_partkey FROM lineitem)",
+    "lineitem.supplier@>party.name": "SELECT count(DISTINCT s_name) FROM supplier WHERE s_suppkey IN (SELECT l_suppkey FROM lineitem)",
+    "labeled_document@>document.text": "SELECT count(DISTINCT text) FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)",
+    "conversation$>turn@>text_item.text": "SELECT count(DISTINCT text) FROM conversations",
+    "part.lineitem.supplier@>party.nation<$region": "SELECT count(DISTINCT n_regionkey) FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey",
+    "purchase@>event.customer@>party.acctbal": "SELECT count(DISTINCT c_acctbal) FROM events JOIN customer ON user_id = c_custkey WHERE event_type = 'purchase'",
+    "region$>nation.party<@supplier.lineitem.part": "SELECT count(DISTINCT l_partkey) FROM lineitem JOIN supplier ON l_suppkey = s_suppkey",
+}
+TARGET_COUNTS["urgent_open_order@>urgent_order@>orders.customer@>party.name"] = TARGET_COUNTS["urgent_open_order@>open_order@>orders.customer@>party.name"]
+
+
 def curve(variants: dict[str, tuple[str, ...]], e_values=range(1, 6)) -> str:
     """Mean recall and precision for each variant and E."""
     parts = []

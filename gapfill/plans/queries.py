@@ -10,11 +10,11 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gapfill.functions import labels
-from gapfill.functions.kinds import CON_PRESETS, ORDER_PRESETS, PRIMARY
+from gapfill.functions.kinds import CON_PRESETS, ORDER_PRESETS, PARTIAL_PRESETS, PRIMARY, KindRegistry
 from gapfill.operators import complete as c
 from gapfill.operators import evaluate, measures, session
 from gapfill.operators.complete import Options
-from gapfill.operators.dfs import exact_grouped, traverse
+from gapfill.operators.dfs import MODES, exact_grouped, label_search, traverse
 from gapfill.plans import algebra, oracles
 from gapfill.sources import catalogs
 from gapfill.sources.schema_graph import fk_inclusion
@@ -125,6 +125,50 @@ def nation_paths(spark: SparkSession, sf_dir: str, which: algebra.PathAlgebra) -
     return algebra.solve(edges, sources, which).select("source", "node", label.alias("label"))
 
 
+def nation_label_search(spark: SparkSession, sf_dir: str, which: algebra.PathAlgebra) -> DataFrame:
+    """The same answers from the traditional depth-first search, one pair of nations a search."""
+    weight = 1 + F.col("top") - F.col("n") if which is algebra.SHORTEST else F.round(1 - F.col("returned") / F.col("n"), 6)
+    edges = algebra.durable(nation_graph(spark, sf_dir).select("src", "dst", weight.alias("label")), "nation-edges")
+    nations = spark.read.parquet(f"{sf_dir}/nation.parquet").select("n_nationkey")
+    pairs = nations.select(F.col("n_nationkey").alias("source")).join(edges.select(F.col("dst").alias("node")).distinct(), F.col("source") != F.col("node"))
+    pairs = pairs.unionByName(nations.select(F.col("n_nationkey").alias("source"), F.col("n_nationkey").alias("node")))
+    label = F.col("label").cast("long") if which is algebra.SHORTEST else F.round("label", 6)
+    return label_search(edges, pairs, which).select(F.col("source").cast("int"), F.col("node").cast("int"), label.alias("label"))
+
+
+def effectiveness_by_preset(spark: SparkSession, sf_dir: str, e: int = 2) -> DataFrame:
+    """Mean recall and precision for each order of kinds and composition table."""
+    pairs = [(order, con) for con in CON_PRESETS for order in (*ORDER_PRESETS, *PARTIAL_PRESETS) if con == "standard" or order in ORDER_PRESETS]
+    out = None
+    for order, con in pairs:
+        found = c.complete(_exprs(spark), catalogs.commerce(spark), Options(e=e, order=order, con=con))
+        df = measures.per_query(found, _intents(spark), _exprs(spark)).agg(
+            F.round(F.avg("recall"), 6).alias("recall"), F.round(F.avg("precision"), 6).alias("precision"), F.sum("n_returned").alias("n_returned"))
+        df = df.select(F.lit(order).alias("ordering"), F.lit(con).alias("composition"), "*")
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
+def partial_orders(spark: SparkSession, sf_dir: str, e: int = 2) -> DataFrame:
+    out = None
+    for name in PARTIAL_PRESETS:
+        df = completed(spark, sf_dir, order=name, e=e).select(F.lit(name).alias("preset"), "*")
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
+def order_conflicts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Where keeping the best depends on the sequence of comparisons: none for weak orders."""
+    rows = [(name, *x) for name in (*ORDER_PRESETS, *PARTIAL_PRESETS) for x in algebra.order_conflicts(KindRegistry.of(order=name))]
+    return spark.createDataFrame(rows, "preset string, a int, b int, c int")
+
+
+def brute_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prefixes and complete paths of each sample expression if nothing is given up."""
+    df = traverse(_exprs(spark), catalogs.commerce(spark), Options(preempt="none"), "brute")
+    return df.groupBy("query_id").agg(F.max("calls").alias("calls"), F.count("path").alias("n_paths"))
+
+
 def bom_region_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Quantities of each part that flow into each region, summed level by level."""
     t = lambda name: spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -211,11 +255,15 @@ def search_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measures.search_counters(_exprs(spark), catalogs.commerce(spark), Options(e=5)).drop("seconds")
 
 
-def efficiency_profile(spark: SparkSession, sf_dir: str, mode: str = "dfs", e: int = 5, seed: int = 1) -> DataFrame:
-    """The efficiency experiment on a synthetic schema of the published size."""
-    rows = catalogs.synthetic_rows(seed)
+def efficiency_profile(spark: SparkSession, sf_dir: str, e: int = 5, seed: int = 1) -> DataFrame:
+    """The efficiency experiment on a synthetic schema of the published size and reach, by each of the searches."""
+    rows = catalogs.synthetic_rows(seed, **catalogs.PUBLISHED)
     g = catalogs.SchemaGraph.from_rows(spark, rows, catalogs.PRIMITIVES)
-    return measures.efficiency_profile(_exprs(spark, catalogs.synthetic_expressions(seed, rows)), g, mode, e)
+    exprs, out = _exprs(spark, catalogs.synthetic_expressions(seed, rows, distance=catalogs.PUBLISHED_DISTANCE)), None
+    for mode in (m for m in MODES if m != "brute"):
+        df = measures.efficiency_profile(exprs, g, mode, e).select(F.lit(mode).alias("mode"), "*")
+        out = df if out is None else out.unionByName(df)
+    return out
 
 
 def complete_grouped(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -348,15 +396,25 @@ _add("last_approvals", last_approvals, f"""WITH p AS (SELECT query_id, list(path
   SELECT user_id, query_id, path FROM (SELECT *, row_number() OVER (PARTITION BY user_id, query_id ORDER BY ts DESC, path DESC) AS place FROM a) WHERE place = 1""")
 _add("class_sizes", class_sizes, " UNION ALL ".join(f"SELECT '{k}' AS class, count(*) AS size FROM {v}" for k, v in o.CLASS_SIZES.items()))
 _add("fk_inclusion_report", fk_inclusion_report, " UNION ALL ".join(f"SELECT '{a}' AS child, '{b}' AS key, count({b}) AS n, count(CASE WHEN {b} NOT IN (SELECT {k} FROM {p}) THEN 1 END) AS missing FROM {a}" for a, b, p, k in o.FKS))
-_add("complete_dfs", complete_dfs)
+_add("complete_dfs", complete_dfs, o.complete())
 _add("complete_alg1", partial(complete_dfs, mode="alg1"))
-_add("complete_no_node_bound", partial(complete_dfs, mode="no_node_bound", e=2))
-_add("dfs_vs_exact", dfs_vs_exact)
+_add("complete_no_node_bound", partial(complete_dfs, mode="no_node_bound", e=2), o.complete(2))
+_add("complete_dfs_e5", partial(complete_dfs, e=5), o.complete(5))
+_add("complete_frontier", partial(completed, engine="frontier", e=2), o.complete(2))
+_add("dfs_vs_exact", dfs_vs_exact, "SELECT '' AS query_id, '' AS path, '' AS side WHERE false")
 _add("search_counters", search_counters)
+_add("brute_counters", brute_counters, f"""{o.walk_cte()} SELECT query_id, count(*) FILTER (WHERE sink = 0) AS calls, count(*) FILTER (WHERE hit) AS n_paths FROM walk GROUP BY 1""")
+_add("complete_partial_orders", partial_orders, " UNION ALL ".join(f"SELECT '{p}' AS preset, * FROM ({o.complete_partial(p, 2)})" for p in PARTIAL_PRESETS))
+_add("order_conflicts", order_conflicts, " UNION ALL ".join(f"SELECT * FROM ({o.conflicts(p)})" for p in PARTIAL_PRESETS))
+_add("effectiveness_by_preset", effectiveness_by_preset, o.effectiveness_by_preset(2))
+_add("nation_shortest_label_search", partial(nation_label_search, which=algebra.SHORTEST), _S["nation_shortest_paths"])
+_add("nation_reliable_label_search", partial(nation_label_search, which=algebra.RELIABLE), _S["nation_reliable_paths"])
 _add("efficiency_profile", efficiency_profile)
 _add("effectiveness_planted", lambda s, d: measures.planted_effectiveness(s))
-_add("schema_scale", lambda s, d: measures.schema_scale(s, (92, 1000)).drop("seconds"))
-_add("flagship", flagship)
+_add("schema_scale", lambda s, d: measures.schema_scale(s).drop("seconds"))
+_add("flagship", flagship, f"""SELECT f.query_id, f.path, f.kind, f.length, n.n_targets FROM ({o.complete()}) f JOIN (
+  {" UNION ALL ".join(f"SELECT '{k}' AS path, ({v}) AS n_targets" for k, v in o.TARGET_COUNTS.items())}
+  UNION ALL SELECT 'nation.party<@supplier.lineitem', (SELECT count(*) FROM lineitem WHERE l_suppkey IN (SELECT s_suppkey FROM supplier))) n USING (path)""")
 
 QUERIES = _Q
 ORACLES = _S

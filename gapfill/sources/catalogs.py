@@ -78,10 +78,19 @@ def commerce(spark: SparkSession) -> SchemaGraph:
     return _declared(spark, "commerce", COMMERCE)
 
 
-def synthetic_rows(seed: int, classes: int = 92, relationships: int = 364, extra: int = 10, hubs: int = 0):
+#: A schema of the published size whose expressions behave like the published experiment: long and narrow, with rare value
+#: relationships and six classes that stand for auxiliary ones, each tied to four others near each other.
+PUBLISHED = {"classes": 92, "relationships": 364, "extra": 1, "reach": 5, "names": 150, "hubs": 6, "ties": 4, "window": 10}
+#: Classes that lie at least between the root of an expression and the owner of its target in that experiment.
+PUBLISHED_DISTANCE = 30
+
+
+def synthetic_rows(seed: int, classes: int = 92, relationships: int = 364, extra: int = 10, hubs: int = 0, reach: int = 8, names: int | None = None, ties: int = 12, window: int | None = None):
     """Relationship tuples of a random schema: a tree of local parents, some local associations across, value relationships up to the total.
 
-    `hubs` classes without meaning of their own are tied to many others; they stand for auxiliary classes.
+    Parents lie up to `reach` classes away. `hubs` classes without meaning of their own are tied to `ties` others, of all classes or of a
+    `window` of neighbours; they stand for auxiliary classes. Value relationships have five names, or `names` rare ones. The
+    classes other than hubs do not depend on the hubs.
     """
     r = random.Random(seed)
     name = lambda i: f"c{i:05d}"
@@ -93,30 +102,44 @@ def synthetic_rows(seed: int, classes: int = 92, relationships: int = 364, extra
             rows.append((name(a), kind, name(b)))
 
     for i in range(1, classes):
-        parent = r.randint(max(0, i - 8), i - 1)
+        parent = r.randint(max(0, i - reach), i - 1)
         kind = r.choice((HAS, HAS, ISA, ASSOC))
         # a subclass points up to its parent, all others down from it
         add(i, kind, parent) if kind == ISA else add(parent, kind, i)
     for _ in range(extra):
         a = r.randrange(classes)
         add(a, ASSOC, min(classes - 1, max(0, a + r.choice((-1, 1)) * r.randint(2, 9))))
-    for h in range(hubs):
-        hub = f"aux{h}"
-        rows += [(hub, ASSOC, name(i)) for i in sorted(r.sample(range(classes), min(classes, 12)))]
-    values = ("label", "amount", "code", "note", "unit")
-    pairs = [(name(i), v) for i in range(classes) for v in values]
-    r.shuffle(pairs)
-    rows += [(c, ASSOC, "C", v) for c, v in sorted(pairs[: max(0, relationships - 2 * len(rows))])]
-    return rows
-
-
-def synthetic(spark: SparkSession, seed: int, classes: int = 92, relationships: int = 364, extra: int = 10, hubs: int = 0) -> SchemaGraph:
-    return SchemaGraph.from_rows(spark, synthetic_rows(seed, classes, relationships, extra, hubs), PRIMITIVES)
-
-
-def synthetic_expressions(seed: int, rows, n: int = 10) -> list[tuple[str, str, str]]:
-    """Expressions between random classes and value relationships of a synthetic schema."""
+    tied = []
+    if window is None:
+        for h in range(hubs):
+            tied += [(f"aux{h}", ASSOC, name(i)) for i in sorted(r.sample(range(classes), min(classes, ties)))]
+    else:
+        near = random.Random(seed + 1000)
+        for h in range(hubs):
+            at = round(h * (classes - window) / max(1, hubs - 1))
+            tied += [(f"aux{h}", ASSOC, name(i)) for i in sorted(near.sample(range(at, at + window), ties))]
+    left = max(0, relationships - 2 * len(rows) - 2 * len(tied))
+    if names is None:
+        pairs = [(name(i), v) for i in range(classes) for v in ("label", "amount", "code", "note", "unit")]
+        r.shuffle(pairs)
+        owned = sorted(pairs[:left])
+    else:
+        owned = sorted({(name(r.randrange(classes)), f"v{k % names:03d}") for k in range(left)})
+    return [*rows, *tied, *((c, ASSOC, "C", v) for c, v in owned)]
+
+
+def synthetic(spark: SparkSession, seed: int, classes: int = 92, relationships: int = 364, **shape) -> SchemaGraph:
+    return SchemaGraph.from_rows(spark, synthetic_rows(seed, classes, relationships, **shape), PRIMITIVES)
+
+
+def synthetic_expressions(seed: int, rows, n: int = 10, distance: int = 0) -> list[tuple[str, str, str]]:
+    """Expressions between random classes and value relationships of a synthetic schema, at least `distance` classes apart."""
     r = random.Random(seed * 7919 + 1)
     roots = sorted({x[0] for x in rows if not x[0].startswith("aux")})
     owners = sorted({(x[0], x[3]) for x in rows if len(x) > 3})
-    return [(f"S{seed}_{k}", r.choice(roots), r.choice(owners)[1]) for k in range(n)]
+    out: list[tuple[str, str, str]] = []
+    while len(out) < n:
+        root, (owner, target) = r.choice(roots), r.choice(owners)
+        if not distance or (root[0] == owner[0] == "c" and abs(int(root[1:]) - int(owner[1:])) >= distance):
+            out.append((f"S{seed}_{len(out)}", root, target))
+    return out

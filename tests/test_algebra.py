@@ -65,6 +65,19 @@ def test_orders_have_to_be_weak():
         k.check_weak_order({(0, 2)}, range(3))  # 1 is incomparable to both
 
 
+def test_partial_orders():
+    for preset in k.PARTIAL_PRESETS:
+        r = k.KindRegistry.of(order=preset)
+        with pytest.raises(ValueError):
+            k.check_weak_order(set(r.better), k.KINDS)
+        assert algebra.order_conflicts(r) and not r.beats(k.ISA, k.MAYBE)
+        assert all(not r.beats(b, r.con[a, x]) or r.beats(b, a) or not r.beats(r.con[a, x], a) for a in k.KINDS for b in k.KINDS for x in k.PRIMARY)
+    for preset in k.ORDER_PRESETS:
+        assert algebra.order_conflicts(k.KindRegistry.of(order=preset)) == []
+    with pytest.raises(ValueError):
+        k.heights(frozenset({(1, 2), (2, 3)}))  # 1 is not said to be better than 3
+
+
 def test_property_checker():
     numbers = list(range(4))
     least = lambda s: frozenset([min(s)])

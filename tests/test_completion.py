@@ -1,12 +1,13 @@
 """Completion against brute force, worked examples and counterexamples."""
 
 import random
+from dataclasses import replace
 from itertools import product
 
 import pytest
 from pyspark.sql import functions as F
 
-from gapfill.functions.kinds import GLYPHS, KindRegistry, tiers, word_label
+from gapfill.functions.kinds import GLYPHS, PARTIAL_PRESETS, KindRegistry, tiers, word_label
 from gapfill.operators import complete as c
 from gapfill.operators import dfs, evaluate, expr, measures, session
 from gapfill.operators.complete import Options
@@ -47,7 +48,7 @@ def best(paths, e, order):
     return {p for p, k, n in labelled if tier[k] == top and n in lengths}
 
 
-def test_random_graphs_equal_brute_force(spark):
+def test_random_graphs_equal_brute_force(spark, monkeypatch):
     """Many small graphs as one graph of separate parts, searched together."""
     r = random.Random(5)
     rels, exprs = [], []
@@ -69,6 +70,25 @@ def test_random_graphs_equal_brute_force(spark):
         o = Options(e=e, order=order, preempt="none")
         assert got(c.complete(df, graph, o)) == want
         assert got(dfs.exact_grouped(df, graph, o)) == want
+    frontier = Options(e=2, engine="frontier", preempt="none")
+    want = {(q, p) for q, ps in every.items() for p in best(ps, 2, "tied_assoc_share")}
+    assert got(c.complete(df, graph, frontier)) == want
+    with monkeypatch.context() as m:  # a schema that no task may hold is joined by hash, round by round
+        m.setattr(c, "BROADCAST_EDGES", 3)
+        m.setattr("gapfill.sources.schema_graph.BROADCAST_EDGES", 3)
+        m.setattr(c, "BROADCAST_EXPRESSIONS", 3)
+        assert not c.fits_a_task(graph, Options())
+        assert got(c.complete(df, graph, replace(frontier, engine="auto"))) == want
+    for preset, e in product(PARTIAL_PRESETS, (1, 2)):
+        r = KindRegistry.of(order=preset)
+        want = set()
+        for q, ps in every.items():
+            labelled = [(p, *word_label(ks)) for p, ks in ps]
+            top = [x for x in labelled if not any(r.beats(y[1], x[1]) for y in labelled)]
+            lengths = sorted({n for _, _, n in top})[:e]
+            want |= {(q, p) for p, _, n in top if n in lengths}
+        assert got(c.complete(df, graph, Options(e=e, order=preset, preempt="none"))) == want
+    assert got(c.complete(df, graph, Options(e=2, order=preset, preempt="none", engine="frontier"))) == want
     assert got(dfs.traverse(df, graph, Options(preempt="none"), "brute").filter("path is not null")) == {(q, p) for q, ps in every.items() for p, _ in ps}
 
 
@@ -138,6 +158,32 @@ def test_modes_agree_on_commerce_and_brute_force_costs_most(spark):
     assert calls["brute"] >= calls["exact"] >= calls["dfs"] >= 10 and calls["alg1"] <= calls["dfs"]
 
 
+def test_traditional_search_finds_the_best_labels():
+    r = random.Random(4)
+    for _ in range(40):
+        out = {}
+        for _ in range(18):
+            a, b = r.sample(range(7), 2)
+            out.setdefault(a, []).append((r.randint(1, 9), b))
+        out = {a: sorted(x) for a, x in out.items()}
+        least = {0: 0}
+        for _ in range(7):
+            for a, x in out.items():
+                for w, b in x:
+                    if a in least:
+                        least[b] = min(least.get(b, 99), least[a] + w)
+        for t in range(7):
+            got = dfs.traverse_labels(out, 0, t, lambda a, b: a + b, lambda s: {min(s)}, 0)
+            assert got == ({least[t]} if t in least else set())
+
+
+def test_the_published_shape(spark):
+    rows = measures.planted_effectiveness(spark, seeds=(2,), e_values=(1, 5)).collect()
+    by = {(r.e, r.variant): r for r in rows}
+    assert by[1, "hubs excluded"].recall == by[5, "hubs excluded"].recall == by[5, "none"].recall == 1
+    assert by[1, "hubs excluded"].precision == 1 and by[5, "hubs excluded"].precision > 0.8 > by[5, "none"].precision
+
+
 def test_synthetic_schema_of_the_published_size(spark):
     rows = catalogs.synthetic_rows(1)
     g = SchemaGraph.from_rows(spark, rows, catalogs.PRIMITIVES)
@@ -223,7 +269,14 @@ def test_guards_and_sql(spark):
     g = catalogs.commerce(spark)
     df = c.expressions(spark, [("a", "region", "part"), ("none", "region", "nothing"), ("prim", "C", "name")])
     trace = c.Trace(count_pruned=True)
-    assert {q for q, _ in got(c.complete(df, g, Options(max_rows=3), trace))} <= {"a"} and trace.truncated
+    with pytest.raises(c.TooManyPrefixes):
+        c.complete(df, g, Options(max_rows=3))
+    assert c.complete(df, g, Options(max_rows=10_000), trace).count() == 1 and len(trace.rows) > 3
+    with pytest.raises(ValueError):
+        c.complete(df, g, Options(engine="other"))
+    g.edges.createOrReplaceTempView("edges")
+    for name in ("O'Brien", "back\\slash"):
+        assert spark.sql(c.recursive_sql(name, name)).count() == 0
     assert c.complete(df.filter("query_id <> 'a'"), g).count() == 0
     g.edges.createOrReplaceTempView("edges")
     assert spark.sql(c.recursive_sql("region", "part")).count() == 2
