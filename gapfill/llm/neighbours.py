@@ -29,6 +29,8 @@ K = 20
 QUERY_EVERY = 20
 QUERY_BLOCK = 4096
 CANDIDATE_BLOCK = 16_384
+#: Components of a vector for which blocks are sized; longer vectors go in smaller blocks.
+BLOCK_DIM = 64
 #: Queries by distinct candidates that are multiplied at once.
 SUB_QUERIES, SUB_CANDIDATES = 512, 4096
 
@@ -67,7 +69,8 @@ def tile(q_ids: np.ndarray, q: np.ndarray, c_ids: np.ndarray, c: np.ndarray, k:
             rows, cols = np.nonzero(near + slack >= np.maximum(enough, floor)[:, None])
             for at in range(0, len(rows), 65_536):
                 r, d = rows[at : at + 65_536] + a, cols[at : at + 65_536] + b
-                score = np.einsum("ij,ij->i", q[r], distinct[d])
+                # summed component by component, so that every way of working it out gives the same bits
+                score = np.cumsum(q[r] * distinct[d], axis=1)[:, -1]
                 for i, j, s in zip(r.tolist(), d.tolist(), score.tolist(), strict=True):
                     heap = heaps[i]
                     for id_ in c_ids[members[begin[j] : min(begin[j + 1], begin[j] + k + 1)]].tolist():
@@ -94,8 +97,10 @@ def nearest(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, id_col: st
     """query_id, rank, vec_id, score: the `k` nearest of each row whose id is divisible by `every`."""
     rows = staged(usable(vectors, id_col, vector_col).withColumn("dim", F.size("vector")), "ann-vectors")
     is_query = F.pmod("id", F.lit(every)) == 0
-    n, n_queries = rows.agg(F.count("*"), F.count(F.when(is_query, 1))).first()
-    blocks, query_blocks = max(1, -(-n // CANDIDATE_BLOCK)), max(1, -(-n_queries // QUERY_BLOCK))
+    n, n_queries, dim = rows.agg(F.count("*"), F.count(F.when(is_query, 1)), F.coalesce(F.max("dim"), F.lit(1))).first()
+    # blocks are bounded in components, so that longer vectors go in smaller blocks
+    wide = max(1, -(-dim // BLOCK_DIM))
+    blocks, query_blocks = max(1, -(-n * wide // CANDIDATE_BLOCK)), max(1, -(-n_queries * wide // QUERY_BLOCK))
 
     def dealt(df: DataFrame, own: str, own_n: int, other: str, other_n: int) -> DataFrame:
         df = df.withColumn(own, F.pmod(F.xxhash64("id"), F.lit(own_n)))
@@ -119,5 +124,16 @@ def nearest(vectors: DataFrame, k: int = K, every: int = QUERY_EVERY, id_col: st
     return ranked.select("query_id", "rank", "vec_id", "score")
 
 
+OP5_SQL = """
+WITH e AS (SELECT DISTINCT vec_id, embedding::DOUBLE[] AS v FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+p AS (SELECT q.vec_id AS query_id, c.vec_id, list_dot_product(q.v, c.v) AS score FROM e q JOIN e c ON c.vec_id <> q.vec_id AND len(c.v) = len(q.v)
+  WHERE q.vec_id % 20 = 0)
+SELECT query_id, rank::INT AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM p) WHERE rank <= 20
+"""
+
+
 def op5_block_matrix_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest(table(spark, sf_dir, "embeddings"))

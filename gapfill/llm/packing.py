@@ -118,6 +118,17 @@ class TextIds:
         return b"".join(out)
 
 
+def text_ids(tokenizer: str) -> TextIds:
+    """The `TextIds` of this worker, which loads a vocabulary once for all its tasks."""
+    import sys
+    import types
+
+    kept = sys.modules.setdefault("_packing_vocabularies", types.ModuleType("_packing_vocabularies")).__dict__
+    if tokenizer not in kept:
+        kept[tokenizer] = TextIds(tokenizer_file(tokenizer))
+    return kept[tokenizer]
+
+
 def tokenizer_file(tokenizer: str) -> str:
     """A path as given, or the place of a public vocabulary by name, looked up where the task runs."""
     if "/" in tokenizer:
@@ -142,7 +153,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str = TOKENIZER
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        known = TextIds(tokenizer_file(tokenizer))
+        known = text_ids(tokenizer)
         for batch in batches:
             rows = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):

@@ -17,6 +17,8 @@ QUERIES = {
 
 SQL = {
     "op1_line_dedup": lines.OP1_SQL,
+    "op2_suffix_radix_dedup": repeats.OP2_SQL,
+    "op5_block_matrix_ann": neighbours.OP5_SQL,
     "op6_preference_formatting": preferences.OP6_SQL,
     "op8_mix_sources": mixing.OP8_SQL,
 }

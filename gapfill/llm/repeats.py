@@ -430,3 +430,29 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH, gram: int = GRAM, words:
 
 def op2_suffix_radix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"), texts=False)
+
+
+def _covered(places: str, depth: int, out: str) -> str:
+    """CTEs: maximal runs (rid, s, e) covered by the windows of `places` (rid, i, k) whose key occurs more than once."""
+    return f"""{out}_k AS (SELECT k FROM {places} GROUP BY k HAVING count(*) > 1),
+  {out}_h AS (SELECT rid, i, lag(i) OVER (PARTITION BY rid ORDER BY i) AS before FROM {places} JOIN {out}_k USING (k)),
+  {out}_g AS (SELECT rid, i, sum(CASE WHEN before IS NULL OR i > before + {depth} THEN 1 ELSE 0 END) OVER (PARTITION BY rid ORDER BY i) AS run FROM {out}_h),
+  {out} AS (SELECT rid, min(i) AS s, max(i) + {depth} AS e FROM {out}_g GROUP BY rid, run)"""
+
+
+OP2_SQL = rf"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS h,
+             list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words FROM documents),
+  b AS (SELECT rid, i, md5(substr(h, (2 * i + 1)::BIGINT, {2 * DEPTH})) AS k FROM (SELECT rid, h, unnest(range(len(h) // 2 - {DEPTH - 1})) AS i FROM d)),
+  w AS (SELECT rid, i, md5(array_to_string(words[i + 1:i + {WORDS}], ' ')) AS k FROM (SELECT rid, words, unnest(range(len(words) - {WORDS - 1})) AS i FROM d)),
+  {_covered("b", DEPTH, "gone")}, {_covered("w", WORDS, "said")},
+  cut AS (SELECT rid, count(*) AS n_spans, sum(e - s)::BIGINT AS n_removed, string_agg(s || ':' || e, ',' ORDER BY s) AS removed, max(e) AS last FROM gone GROUP BY rid),
+  part AS (SELECT rid, s, substr(h, (2 * coalesce(lag(e) OVER (PARTITION BY rid ORDER BY s), 0) + 1)::BIGINT,
+             (2 * (s - coalesce(lag(e) OVER (PARTITION BY rid ORDER BY s), 0)))::BIGINT) AS x FROM gone JOIN d USING (rid)),
+  kept AS (SELECT rid, string_agg(x, '' ORDER BY s) AS x FROM part GROUP BY rid),
+  passages AS (SELECT rid, sum(e - s)::BIGINT AS n FROM said GROUP BY rid)
+SELECT doc_id, (len(h) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+  sha256(unhex(coalesce(kept.x || substr(h, (2 * last + 1)::BIGINT), h))) AS kept_sha256, coalesce(removed, '') AS removed,
+  coalesce(passages.n, 0) AS n_passage_words
+FROM d LEFT JOIN cut USING (rid) LEFT JOIN kept USING (rid) LEFT JOIN passages USING (rid)
+"""
