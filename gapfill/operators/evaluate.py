@@ -40,9 +40,9 @@ def commerce_catalog(spark: SparkSession, sf_dir: str) -> Catalog:
     same = lambda c: c
 
     def lines() -> DataFrame:
-        # lineitem has no key: an object is a row, known by a hash of all its columns
+        # lineitem has no key: an object is a row, known by 128 bits of hashes of all its columns; equal rows are one object
         df = t("lineitem")
-        return df.select(F.xxhash64(*df.columns).alias("oid"), "*")
+        return df.select(F.concat_ws(":", F.xxhash64(*df.columns), F.xxhash64(F.lit(1), *df.columns)).alias("oid"), "*")
 
     def party() -> DataFrame:
         c, s = t("customer"), t("supplier")

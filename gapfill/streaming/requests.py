@@ -72,7 +72,9 @@ def completing(log: DataFrame, graph: SchemaGraph, store_path: str, out_path: st
                 raise
             missing = asked
         if not missing.isEmpty():
-            complete(missing, graph, options).select("query_id", "path", "kind", "len").write.mode("overwrite").parquet(f"{store_path}/batch={number}")
+            # an expression without any completion is kept with a null path, so that it is not searched again
+            found = complete(missing, graph, options).select("query_id", "path", "kind", "len")
+            missing.select("query_id").distinct().join(found, "query_id", "left").select("query_id", "path", "kind", "len").write.mode("overwrite").parquet(f"{store_path}/batch={number}")
         store = spark.read.schema(schema).parquet(f"{store_path}/*")
         answered(df, store).write.mode("overwrite").parquet(f"{out_path}/batch={number}")
 
