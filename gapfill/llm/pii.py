@@ -33,6 +33,9 @@ SHRINK = 10.0
 REMOVE = 0.75
 GENERALISE = 0.5
 
+#: Matches whose places are gathered in one go.
+PLACES_AT_ONCE = 128
+
 _LOCAL = "[A-Za-z0-9._%+-]"
 # \G and the look-behind let a match begin where the last one ended or a run begins, as only such places can match
 EMAIL = rf"(?:\G|(?<!{_LOCAL})){_LOCAL}++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -55,7 +58,16 @@ def _places(text: Column, pattern: str, wanted=None) -> Column:
         more = F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["value"].alias("value"))))
         return F.struct(end.alias("at"), (more if wanted is None else F.when(wanted(x["value"]), more).otherwise(acc["out"])).alias("out"))
 
-    return F.aggregate(pairs, nothing, step)["out"]
+    # an array that grows by one is copied each time, so places are gathered in parts, and the parts then moved to where they begin
+    parts = F.transform(F.sequence(F.lit(0), F.floor((F.size(values) - 1) / PLACES_AT_ONCE).cast("int")), lambda k: F.slice(pairs, k * PLACES_AT_ONCE + 1, F.lit(PLACES_AT_ONCE)))
+    parts = F.transform(parts, lambda p: F.aggregate(p, nothing, step))
+
+    def moved(acc, part):
+        there = F.transform(part["out"], lambda m: F.struct((m["start"] + acc["at"]).alias("start"), (m["end"] + acc["at"]).alias("end"), m["value"].alias("value")))
+        return F.struct((acc["at"] + part["at"]).alias("at"), F.concat(acc["out"], F.array(there)).alias("out"))
+
+    start = F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<array<struct<start: int, end: int, value: string>>>)").alias("out"))
+    return F.when(F.size(values) > 0, F.flatten(F.aggregate(parts, start, moved)["out"])).otherwise(nothing["out"])
 
 
 def _digits(value: Column) -> Column:
