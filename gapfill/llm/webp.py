@@ -4,12 +4,14 @@
 literals, back-references with the two-dimensional distance codes, the colour cache, and the inverse predictor, cross-colour,
 subtract-green and palette transforms. It returns the pixels as an array (height, width, 4) of R, G, B, A.
 
-`encode` writes any of these features on request. `store` writes bytes as pixels, four a pixel, with codes of
-eight bits for every value: nothing is won in size, but such a stream is read by array operations, which is what a
-corpus of any size needs from Python; `decode` notices codes of equal length and takes that way by itself.
+`encode` writes any of these features on request. `stored_images` writes bytes as pixels, four a pixel, in images of at most
+4,096 pixels, each with the prefix codes of its own values and whichever of subtract-green, palette with back-references or
+codes of eight bits makes it smaller. `decode_all` reads such images in step: the next value of every image by one look-up in
+arrays, so that the number of Python steps is that of the largest image; images with references, cache or several sets of codes are
+read one after the other. `store` writes one image in codes of eight bits.
 
 Defined results of the media columns: a null or empty text is one block of 64 zero bytes; equal texts have equal values;
-an empty table gives no rows; extra columns take no part; texts of any length are stored whole.
+an empty table gives no rows; extra columns take no part; texts of any length are stored whole, the images of a text one after the other.
 """
 
 from __future__ import annotations
@@ -18,6 +20,8 @@ import hashlib
 import struct
 import zlib
 from collections.abc import Iterator
+from functools import cache, cached_property
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -54,6 +58,15 @@ class BitReader:
         return value & ((1 << n) - 1)
 
 
+@cache
+def _bits_reversed(n: int) -> np.ndarray:
+    """All numbers of n bits with their bits in the opposite order."""
+    out = np.zeros(1, np.int64)
+    for _ in range(n):
+        out = np.concatenate([2 * out, 2 * out + 1])
+    return out
+
+
 class PrefixCode:
     """A canonical prefix code; a single symbol takes no bits."""
 
@@ -61,51 +74,64 @@ class PrefixCode:
         lengths = np.asarray(lengths, dtype=np.int64)
         used = np.flatnonzero(lengths)
         self.single = int(used[0]) if len(used) == 1 else None
-        self.flat = 0
+        self.flat = self.most = 0
         if self.single is not None:
             return
-        if not len(used) or sum(2.0 ** -lengths[used]) != 1.0:
-            raise ValueError("a prefix code is over- or underfull")
-        order = used[np.lexsort((used, lengths[used]))]
         self.most = int(lengths.max())
-        if np.array_equal(order, np.arange(1 << self.most)):
+        self.order = used[np.argsort(lengths[used], kind="stable")]
+        self.lengths = lengths[self.order]
+        self.shares = 1 << (self.most - self.lengths)  # of all words of `most` bits, those that begin with the code
+        if not len(used) or self.shares.sum() != 1 << self.most:
+            raise ValueError("a prefix code is over- or underfull")
+        if np.array_equal(self.order, np.arange(1 << self.most)):
             self.flat = self.most  # every value below 2^n has n bits, in order
-        self.table: dict[tuple[int, int], int] = {}
-        code, before = 0, 0
-        self.codes = {}
-        for s in order.tolist():
-            code <<= int(lengths[s]) - before
-            before = int(lengths[s])
-            self.table[before, code] = s
-            self.codes[s] = (before, code)
-            code += 1
+
+    @cached_property
+    def words(self) -> np.ndarray:
+        """The code of each symbol of `order`, most significant bit first."""
+        return (np.cumsum(self.shares) - self.shares) // self.shares
+
+    @cached_property
+    def codes(self) -> dict[int, tuple[int, int]]:
+        return dict(zip(self.order.tolist(), zip(self.lengths.tolist(), self.words.tolist(), strict=True), strict=True))
+
+    @cached_property
+    def lookup(self) -> np.ndarray:
+        """By the next `most` bits of a stream: the symbol, times 16, and the length of its code."""
+        if self.single is not None:
+            return np.array([self.single << 4], np.uint16)
+        return np.repeat((self.order << 4 | self.lengths).astype(np.uint16), self.shares)[_bits_reversed(self.most)]
 
     def read(self, bits: BitReader) -> int:
         if self.single is not None:
             return self.single
-        code = 0
-        for n in range(1, self.most + 1):
-            code = code << 1 | bits.read(1)
-            if (s := self.table.get((n, code))) is not None:
-                return s
-        raise ValueError("no such code")
+        first = bits.at >> 3
+        ahead = int.from_bytes(bits.data[first : first + 3], "little") >> (bits.at & 7)
+        found = self.lookup.item(ahead & ((1 << self.most) - 1))
+        bits.at += found & 15
+        if bits.at > 8 * len(bits.data):
+            raise ValueError("the stream ends early")
+        return found >> 4
 
 
 #: Codes by the alphabet and first bits they were read from, with all their bits; most streams of a corpus begin alike.
 _KNOWN_CODES: dict[tuple[int, int], list[tuple[int, int, PrefixCode]]] = {}
-PEEK_BITS, KEY_BITS, MOST_KNOWN = 512, 48, 1024
+PEEK_BITS, KEY_BITS, MOST_KNOWN = 1024, 48, 256
 
 
 def read_code(bits: BitReader, size: int) -> PrefixCode:
     first = bits.at
     ahead = int.from_bytes(bits.data[first >> 3 : (first + PEEK_BITS + 7) >> 3], "little") >> (first & 7)
-    key = size, ahead & ((1 << KEY_BITS) - 1)
-    for value, n, code in _KNOWN_CODES.get(key, ()):
-        if ahead & ((1 << n) - 1) == value and first + n <= 8 * len(bits.data):
-            bits.at += n
-            return code
-    code = parse_code(bits, size)
+    start = ahead & ((1 << KEY_BITS) - 1)
+    # codes that end before the alphabet does are the same for all channels
+    for key in ((size, start), (0, start))[: 2 if size >= 256 else 1]:
+        for value, n, code in _KNOWN_CODES.get(key, ()):
+            if ahead & ((1 << n) - 1) == value and first + n <= 8 * len(bits.data):
+                bits.at += n
+                return code
+    code, reach = parse_code(bits, size)
     n = bits.at - first
+    key = 0 if reach < 256 <= size else size, start
     if KEY_BITS <= n <= PEEK_BITS:
         if len(_KNOWN_CODES) >= MOST_KNOWN:
             _KNOWN_CODES.clear()
@@ -114,7 +140,8 @@ def read_code(bits: BitReader, size: int) -> PrefixCode:
     return code
 
 
-def parse_code(bits: BitReader, size: int) -> PrefixCode:
+def parse_code(bits: BitReader, size: int) -> tuple[PrefixCode, int]:
+    """The code, and the symbol at which its description ends."""
     lengths = [0] * size
     if bits.read(1):
         two = bits.read(1)
@@ -124,7 +151,7 @@ def parse_code(bits: BitReader, size: int) -> PrefixCode:
             if s >= size:
                 raise ValueError("a symbol is out of range")
             lengths[s] = 1
-        return PrefixCode(lengths)
+        return PrefixCode(lengths), size
     inner = [0] * 19
     for k in range(4 + bits.read(4)):
         inner[LENGTH_CODE_ORDER[k]] = bits.read(3)
@@ -148,7 +175,7 @@ def parse_code(bits: BitReader, size: int) -> PrefixCode:
             raise ValueError("a run of code lengths is too long")
         lengths[at : at + run] = [value] * run
         at += run
-    return PrefixCode(lengths)
+    return PrefixCode(lengths), at
 
 
 def _amount(bits: BitReader, symbol: int) -> int:
@@ -326,11 +353,20 @@ def from_palette(px: np.ndarray, colours: np.ndarray, width: int) -> np.ndarray:
     return table_[index]
 
 
-def decode(data: bytes) -> np.ndarray:
-    """Pixels (height, width, 4) of a lossless WebP file: R, G, B, A."""
-    if len(data) < 25 or data[:4] != b"RIFF" or data[8:16] != b"WEBPVP8L" or data[20] != SIGNATURE:
-        raise ValueError("not a lossless WebP file")
-    bits = BitReader(data[21 : 20 + struct.unpack_from("<I", data, 16)[0]])
+def lossless_stream(data: bytes) -> bytes:
+    """The lossless bit stream of a file, which other chunks may precede."""
+    at = 12 if data[:4] == b"RIFF" and data[8:12] == b"WEBP" else len(data)
+    while at + 9 <= len(data):
+        size = struct.unpack_from("<I", data, at + 4)[0]
+        if data[at : at + 4] == b"VP8L" and data[at + 8] == SIGNATURE:
+            return data[at + 9 : at + 8 + size]
+        at += 8 + size + (size & 1)
+    raise ValueError("not a lossless WebP file")
+
+
+def _opened(data: bytes) -> tuple[BitReader, int, int, list]:
+    """A file up to its pixels: reader, width and height of what is stored, and what inverts the transforms."""
+    bits = BitReader(lossless_stream(data))
     width, height = 1 + bits.read(14), 1 + bits.read(14)
     bits.read(1)  # whether alpha matters is a hint only
     if bits.read(3):
@@ -354,12 +390,98 @@ def decode(data: bytes) -> np.ndarray:
                 undo.append(lambda px, m=sub[..., 1] & 15, b=block: predictor(px, m, b, True))
             else:
                 undo.append(lambda px, e=sub[..., [2, 1, 0]], b=block: cross_colour(px, e, b, True))
-    px = read_pixels(bits, now, height, True)
+    return bits, now, height, undo
+
+
+def _inverted(px: np.ndarray, undo: list) -> np.ndarray:
     for f in reversed(undo):
         px = f(px)
     return px
 
 
+def decode(data: bytes) -> np.ndarray:
+    """Pixels (height, width, 4) of a lossless WebP file: R, G, B, A."""
+    bits, width, height, undo = _opened(data)
+    return _inverted(read_pixels(bits, width, height, True), undo)
+
+
+#: Images that are read in step: their longest code and most pixels, and the bytes of streams taken at once.
+STEP_CODE, STEP_PIXELS, STEP_BYTES = 12, 1 << 16, 2 << 20
+
+
+def _step_codes(bits: BitReader) -> list[PrefixCode] | None:
+    """The codes of an image of literals only; None, and nothing read, if it has other symbols or arrays read it faster."""
+    first = bits.at
+    if not bits.read(1) and not bits.read(1):
+        codes = [read_code(bits, size) for size in (280, 256, 256, 256, 40)][:4]
+        green = codes[0].single if codes[0].single is not None else int(codes[0].order.max())
+        if green < 256 and max(c.most for c in codes) <= STEP_CODE and not all(c.single is not None or c.flat == 8 for c in codes):
+            return codes
+    bits.at = first
+    return None
+
+
+def _read_in_step(readers: list[BitReader], codes: list[list[PrefixCode]], sizes: np.ndarray) -> list[np.ndarray]:
+    """(n, 4) green, red, blue, alpha of several images of literals, the next value of all of them at a time."""
+    order = np.argsort(-sizes, kind="stable")
+    sizes = sizes[order]
+    longest = int(sizes[0])
+    own = {id(c): c for group in codes for c in group}
+    tables = np.concatenate([c.lookup for c in own.values()])
+    starts = dict(zip(own, np.cumsum([0, *(len(c.lookup) for c in own.values())]).tolist(), strict=False))
+    base = [np.array([starts[id(codes[i][k])] for i in order]) for k in range(4)]
+    mask = [np.array([(1 << codes[i][k].most) - 1 for i in order]) for k in range(4)]
+    ends = 8 * np.cumsum([len(r.data) for r in readers])
+    at = (ends - 8 * np.array([len(r.data) for r in readers]) + [r.at for r in readers])[order]
+    data = np.frombuffer(b"".join(r.data for r in readers) + bytes(longest * STEP_CODE // 2 + 8), np.uint8).astype(np.int64)
+    ahead = data[:-2] | data[1:-1] << 8 | data[2:] << 16  # the bits from each byte on
+    offsets = np.cumsum(np.r_[0, 4 * sizes])
+    out, to = np.empty(offsets[-1], np.uint8), offsets[:-1].copy()
+    going = np.searchsorted(-sizes, -np.arange(longest), side="left").tolist()  # images with more pixels than that
+    n = -1
+    for more in going:
+        if more != n:
+            n = more
+            p, t, b, m = at[:n], to[:n], [x[:n] for x in base], [x[:n] for x in mask]
+        for k in range(4):
+            found = tables[b[k] + (ahead[p >> 3] >> (p & 7) & m[k])]
+            out[t] = found >> 4
+            p += found & 15
+            t += 1
+    if (at > ends[order]).any():
+        raise ValueError("the stream ends early")
+    parts: list = [None] * len(order)
+    for i, first, n in zip(order.tolist(), offsets.tolist(), sizes.tolist(), strict=False):
+        parts[i] = out[first : first + 4 * n].reshape(-1, 4)
+    return parts
+
+
+def decode_all(files: list[bytes]) -> list[np.ndarray]:
+    """`decode` of each of several files; those that hold literals only are read in step."""
+    out: list = [None] * len(files)
+    held, amount = [], 0
+
+    def close():
+        found = _read_in_step([h[1] for h in held], [h[2] for h in held], np.array([h[3] * h[4] for h in held])) if held else []
+        for (i, _, _, width, height, undo), px in zip(held, found, strict=True):
+            out[i] = _inverted(px[:, [1, 0, 2, 3]].reshape(height, width, 4), undo)
+        held.clear()
+
+    for i, data in enumerate(files):
+        bits, width, height, undo = _opened(data)
+        codes = _step_codes(bits) if width * height <= STEP_PIXELS else None
+        if codes is None:
+            out[i] = _inverted(read_pixels(bits, width, height, True), undo)
+            continue
+        held.append((i, bits, codes, width, height, undo))
+        amount += len(bits.data)
+        if amount >= STEP_BYTES:
+            close()
+            amount = 0
+    close()
+    return out
+
+
 class BitWriter:
     def __init__(self):
         self.value, self.n, self.done = 0, 0, []
@@ -420,23 +542,20 @@ def write_code(out: BitWriter, lengths: list[int]) -> PrefixCode:
             out.write(used[1], 8)
         return PrefixCode(lengths)
     # runs: (symbol, extra value, extra bits)
-    runs, at, last = [], 0, 8
-    while at < len(lengths):
-        n = 1
-        while at + n < len(lengths) and lengths[at + n] == lengths[at]:
-            n += 1
-        v = lengths[at]
-        if v == 0 and n >= 3:
-            n = min(n, 138)
-            runs.append((17, n - 3, 3) if n < 11 else (18, n - 11, 7))
-        elif v and v == last and n >= 3:
-            n = min(n, 6)
-            runs.append((16, n - 3, 2))
-        else:
-            n = 1
+    runs, last = [], 8
+    for v, group in groupby(lengths):
+        n = len(list(group))
+        if v and v != last:
             runs.append((v, 0, 0))
-            last = v or last
-        at += n
+            n, last = n - 1, v
+        while n >= 3:
+            step = min(n, 6 if v else 138)
+            runs.append((16, step - 3, 2) if v else (17, step - 3, 3) if step < 11 else (18, step - 11, 7))
+            n -= step
+        runs += [(v, 0, 0)] * n
+    whole = len(runs)
+    while len(runs) > 2 and runs[-1][0] in (0, 17, 18):  # what is left out at the end is unused
+        runs.pop()
     inner_lengths = code_lengths(np.bincount([r[0] for r in runs], minlength=19), 7)
     inner = PrefixCode(inner_lengths)
     count = max(4, max(k + 1 for k, s in enumerate(LENGTH_CODE_ORDER) if inner_lengths[s]))
@@ -444,7 +563,11 @@ def write_code(out: BitWriter, lengths: list[int]) -> PrefixCode:
     out.write(count - 4, 4)
     for s in LENGTH_CODE_ORDER[:count]:
         out.write(inner_lengths[s], 3)
-    out.write(0, 1)
+    out.write(len(runs) < whole, 1)
+    if len(runs) < whole:
+        wide = max(0, ((len(runs) - 2).bit_length() - 1) // 2)
+        out.write(wide, 3)
+        out.write(len(runs) - 2, 2 + 2 * wide)
     for s, value, extra in runs:
         out.code(inner, s)
         out.write(value, extra)
@@ -633,6 +756,64 @@ def out_bits(out: BitWriter) -> int:
     return 8 * sum(map(len, out.done)) + out.n
 
 
+#: Bytes of one image, and the longest code, of `stored_images`.
+TILE_BYTES, LONGEST_CODE = 4 * 4096, 11
+
+
+def _spread(counts: np.ndarray) -> float:
+    """Bits that values of these counts take at least."""
+    c = counts[counts > 0]
+    return float(c.sum() * np.log2(c.sum()) - (c * np.log2(c)).sum())
+
+
+def _tile(payload: bytes) -> bytes:
+    """At most `TILE_BYTES` (a multiple of 64) as the smallest of several files."""
+    px = np.frombuffer(payload, np.uint8).reshape(-1, 16, 4)
+    files = []
+    colours = px.reshape(-1).view("<u4")
+    if len(set(colours[:64].tolist())) <= 16 and len(np.unique(colours)) <= 16:
+        files.append(encode(px, ("palette",), references=True))
+    less = subtract_green(px, False)
+    count = lambda a, channels: np.bincount(a[..., channels].reshape(-1), minlength=256)
+    plain, kept, moved = count(px, [0, 1, 2, 3]), count(px, [1, 3]), count(less, [0, 2])
+    out = _head(16, len(px))
+    if green := _spread(kept) + _spread(moved) < _spread(plain):
+        out.write(1 | SUBTRACT_GREEN << 1, 3)
+    lengths = [code_lengths(c, LONGEST_CODE) for c in ((kept, moved) if green else (plain,))]
+    out.write(0, 3)  # no further transform, cache or blocks
+    of = (0, 1, 1, 0) if green else (0, 0, 0, 0)
+    described = []
+    for some in lengths:
+        alone = BitWriter()
+        described.append((write_code(alone, some), alone.value, alone.n))
+    codes = [described[g][0] for g in of]
+    for k, g in enumerate(of):
+        if k == 0 and lengths[g][255]:  # green has 24 symbols more, which a description that ends before them need not name
+            write_code(out, lengths[g] + [0] * 24)
+        else:
+            out.write(*described[g][1:])
+    out.write(1, 4)  # distances: the single symbol 0
+    sizes, words = np.zeros((4, 256), np.int32), np.zeros((4, 256), np.int32)
+    for k, code in enumerate(codes):
+        if code.single is None:
+            sizes[k, code.order], words[k, code.order] = code.lengths, code.words
+    values = (less if green else px).reshape(-1, 4)[:, [1, 0, 2, 3]]
+    size, word = (a[np.arange(4), values].reshape(-1) for a in (sizes, words))
+    left = np.repeat(np.cumsum(size, dtype=np.int32), size)
+    left -= np.arange(1, len(left) + 1, dtype=np.int32)  # bits of the word that follow each bit
+    body = (np.repeat(word, size) >> left & 1).astype(np.uint8)
+    head = np.unpackbits(np.frombuffer(out.bytes(), np.uint8), bitorder="little")[: out_bits(out)]
+    files.append(_container(np.packbits(np.concatenate([head, body]), bitorder="little").tobytes()))
+    if len(files[-1]) > len(payload):
+        files.append(store(payload))
+    return min(files, key=len)
+
+
+def stored_images(payload: bytes) -> list[bytes]:
+    """Bytes (a positive multiple of 64) as files of 16 pixels a row, to be read one below the other."""
+    return [_tile(payload[at : at + TILE_BYTES]) for at in range(0, len(payload), TILE_BYTES)]
+
+
 def features(px: np.ndarray, used: int) -> str:
     """Size and, over the first `used` samples in reading order, mean, entropy in bits and share of eight value ranges."""
     samples = px.reshape(-1)[:used]
@@ -642,26 +823,32 @@ def features(px: np.ndarray, used: int) -> str:
     return f"{px.shape[1]}x{px.shape[0]};{int(samples.sum(dtype=np.int64)) / used:.4f};{-float((p * np.log2(p)).sum()) + 0.0:.4f};" + ",".join(map(str, shares))
 
 
-def media_row(text: str | None) -> tuple:
-    data = (text or "").encode("utf-8", "surrogatepass")
-    payload = data + b"\0" * (-len(data) % 64 or (64 if not data else 0))
-    stored = store(payload)
-    px = decode(stored)
-    back = px.reshape(-1)[: len(payload)].tobytes()
-    return len(data), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-64:]), len(stored), hashlib.sha256(stored).hexdigest(), features(px, len(payload))
+def media_rows(texts: list[str | None]) -> list[tuple]:
+    """The media columns of some texts, whose images are read together."""
+    data = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+    payloads = [d + b"\0" * (-len(d) % 64 or (64 if not d else 0)) for d in data]
+    files = [stored_images(p) for p in payloads]
+    read = iter(decode_all([f for some in files for f in some]))
+    rows = []
+    for d, p, some in zip(data, payloads, files, strict=True):
+        px = np.concatenate([next(read) for _ in some])
+        back, stored = px.tobytes(), b"".join(some)
+        described = features(px, len(p))
+        rows.append((len(d), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-64:]), len(stored), hashlib.sha256(stored).hexdigest(), described))
+    return rows
 
 
 MEDIA_SCHEMA = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
 def media_columns(docs: DataFrame) -> DataFrame:
-    """Stores every text as a lossless image, reads the stored bytes back and describes both."""
+    """Stores every text as lossless images, reads the stored bytes back and describes both."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         types = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
         names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
         for batch in batches:
-            rows = [media_row(t.as_py()) for t in batch.column(1)]
+            rows = media_rows(batch.column(1).to_pylist())
             columns = zip(*rows, strict=True) if rows else [[]] * 7
             yield pa.record_batch([batch.column(0), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))], names=names)
 

@@ -1,3 +1,6 @@
+import base64
+import struct
+
 import numpy as np
 import pytest
 
@@ -45,6 +48,49 @@ def test_store_is_lossless_and_readable_by_both_ways(n, monkeypatch):
         assert webp.decode(stored).reshape(-1)[:n].tobytes() == payload
 
 
+def payloads():
+    rng = np.random.default_rng(5)
+    words = ["alpha", "beta", "gamma", "delta", "\u00e9t\u00e9", "\u65e5\u672c"]
+    yield bytes(64)
+    yield b"x" * 70_016
+    yield b"abcd" * 16 + b"efgh" * 16
+    yield bytes(range(256)) * 3
+    yield rng.integers(0, 256, 40_000).astype(np.uint8).tobytes()
+    yield np.repeat(rng.integers(0, 256, 5_000).astype(np.uint8), 4).tobytes()
+    yield " ".join(words[k] for k in rng.integers(0, 6, 9_000)).encode()
+    yield from (rng.integers(97, 97 + n, 640).astype(np.uint8).tobytes() for n in (1, 2, 3, 9, 26))
+
+
+@pytest.mark.parametrize("payload", [p + b"\0" * (-len(p) % 64) for p in payloads()])
+def test_stored_images_read_in_step_and_one_by_one(payload, monkeypatch):
+    files = webp.stored_images(payload)
+    assert all(len(f) <= webp.TILE_BYTES + 200 for f in files)
+    assert b"".join(px.tobytes() for px in webp.decode_all(files)) == payload
+    monkeypatch.setattr(webp, "_flat_pixels", lambda *a: None)
+    assert b"".join(webp.decode(f).tobytes() for f in files) == payload
+
+
+def test_images_of_different_kinds_are_read_together():
+    files = [f for p in payloads() for f in webp.stored_images(p + b"\0" * (-len(p) % 64))]
+    files += [webp.encode(image(9, 13), ("predictor", "cross", "green"), references=True, cache_bits=4, group_bits=2), webp.encode(image(40, 3), ("green",))]
+    assert all(np.array_equal(a, webp.decode(f)) for a, f in zip(webp.decode_all(files), files, strict=True))
+    assert webp.decode_all([]) == []
+    text = next(p for p in payloads() if p.startswith(b"\xc3") or b"alpha" in p)
+    stored = webp.stored_images(text + b"\0" * (-len(text) % 64))
+    assert sum(map(len, stored)) < 0.7 * len(text)
+    with pytest.raises(ValueError):
+        webp.decode_all([stored[0][:-400], stored[0]])
+
+
+def test_file_of_another_encoder():
+    """A widely published lossless file of one transparent pixel, plain and behind another chunk of an extended container."""
+    data = base64.b64decode("UklGRhoAAABXRUJQVlA4TA0AAAAvAAAAEAcQERGIiP4HAA==")
+    assert webp.decode(data).shape == (1, 1, 4) and webp.decode(data)[0, 0, 3] == 0
+    more = b"VP8X" + struct.pack("<I", 10) + bytes(10) + b"ICCP" + struct.pack("<I", 3) + b"abc\0"
+    extended = b"RIFF" + struct.pack("<I", len(data) - 8 + len(more)) + b"WEBP" + more + data[12:]
+    assert np.array_equal(webp.decode(extended), webp.decode(data))
+
+
 def test_broken_files_are_refused():
     good = webp.encode(image(4, 4))
     for bad in (b"", good[:30], b"x" + good[1:]):
