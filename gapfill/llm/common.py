@@ -22,11 +22,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share, as the session names it.
 
-    Only where `spark.checkpoint.dir` is unset (tests on one machine) a local one is made.
+    Only where `spark.checkpoint.dir` is unset and all runs on one machine, as in tests, a local one is made.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
     base = os.path.join(tempfile.gettempdir(), "checkpoints")
     os.makedirs(base, exist_ok=True)
     return "file://" + base

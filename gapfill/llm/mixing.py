@@ -3,9 +3,9 @@
 Every document has a pseudo-random place in [0, 2^32): the leading 32 bits of the MD5 of its id. A
 source's share is taken by keeping the places below a threshold. The threshold comes from a
 histogram (source x leading bits of the place) of word counts, whose cumulative sums tell
-the one bucket in which the budget ends; only the documents of that bucket are looked at one by
-one. Nothing is sorted but histogram rows and boundary buckets. Thresholds are nested: a larger
-budget keeps every document that a smaller one kept.
+the one bucket in which the budget ends; only the documents of that bucket are counted again, by finer
+buckets and then by place. Nothing is sorted but histograms of a few thousand rows a source at most. Thresholds are
+nested: a larger budget keeps every document that a smaller one kept.
 
 A source's target is its weight's share of `total_share` of all words, at most `max_repeat` times its
 own words; what a stopped source leaves goes to the others by weight until none is above its stop.
@@ -69,24 +69,26 @@ def mix_sizes(sizes: DataFrame, weights=WEIGHT_CYCLE, total_share=TOTAL_SHARE, m
     # whole repeats of the source, and the words that the next, partial repeat may take
     targets = targets.withColumn("repeats", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(F.lit(0)).cast("long"))
     targets = targets.withColumn("budget", F.col("target") - F.col("repeats") * F.col("source_size"))
-    null_safe = lambda a, b: a["source"].eqNullSafe(b["source"])
-    running = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
-    cumulated = histogram.withColumn("below", F.coalesce(F.sum("words").over(running), F.lit(0)))
-    edge = cumulated.join(targets, null_safe(cumulated, targets)).drop(targets["source"])
-    # the bucket in which the budget ends, per source; a budget of zero ends before the first
-    edge = edge.filter((F.col("below") <= F.col("budget")) & (F.col("budget") < F.col("below") + F.col("words")))
-    edge = staged(edge.select("source", "bucket", "below", "budget"), "mix-edges")
-
-    # inside the boundary bucket: word counts by the exact place, and the prefix nearest to the budget
-    inner = sizes.select("source", "bucket", "place", "size").join(edge.withColumnRenamed("source", "edge_source"), (F.col("source").eqNullSafe(F.col("edge_source"))) & (sizes["bucket"] == edge["bucket"]))
-    inner = inner.groupBy("source", "place").agg(F.sum("size").alias("words"), F.first("below").alias("below"), F.first("budget").alias("budget"))
-    upto = Window.partitionBy("source").orderBy("place")
-    inner = inner.withColumn("reach", F.col("below") + F.sum("words").over(upto))
-    inner = inner.withColumn("before", F.col("reach") - F.col("words"))
-    inner = inner.filter((F.col("before") <= F.col("budget")) & (F.col("budget") < F.col("reach")))
+
+    def boundary(words: DataFrame, start: DataFrame) -> DataFrame:
+        """The bucket of each source in which its budget ends, with the words below it; a budget of zero ends before the first."""
+        start = start.select(F.col("source").alias("start_source"), F.col("below").alias("start"), "budget")
+        running = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+        words = words.withColumn("before", F.coalesce(F.sum("words").over(running), F.lit(0)))
+        edge = words.join(start, F.col("source").eqNullSafe(F.col("start_source"))).withColumn("below", F.col("start") + F.col("before"))
+        edge = edge.filter((F.col("below") <= F.col("budget")) & (F.col("budget") < F.col("below") + F.col("words")))
+        return staged(edge.select("source", "bucket", "below", "words", "budget"), "mix-edges")
+
+    edge = boundary(histogram, targets.withColumn("below", F.lit(0).cast("long")))
+    while shift:  # only the documents of boundary buckets, by finer buckets, down to single places
+        finer = shift // 2 if shift > bits + 2 else 0
+        at = edge.select(F.col("source").alias("edge_source"), F.col("bucket").alias("edge_bucket"))
+        rows = sizes.join(at, F.col("source").eqNullSafe(F.col("edge_source")) & (F.shiftright("place", shift) == F.col("edge_bucket")))
+        edge = boundary(rows.groupBy("source", F.shiftright("place", finer).alias("bucket")).agg(F.sum("size").alias("words")), edge)
+        shift = finer
     # the threshold excludes the place itself, or goes just beyond it
-    limit = F.when(F.col("reach") - F.col("budget") < F.col("budget") - F.col("before"), F.col("place") + 1).otherwise(F.col("place"))
-    thresholds = inner.groupBy("source").agg(F.min(limit).alias("threshold"))
+    nearer = F.col("below") + F.col("words") - F.col("budget") < F.col("budget") - F.col("below")
+    thresholds = edge.select("source", F.when(nearer, F.col("bucket") + 1).otherwise(F.col("bucket")).alias("threshold"))
 
     plan = targets.join(thresholds.withColumnRenamed("source", "edge_source"), F.col("source").eqNullSafe(F.col("edge_source")), "left")
     plan = staged(plan.select(F.col("source").alias("plan_source"), "source_size", "target", "repeats", "threshold"), "mix-plan")
