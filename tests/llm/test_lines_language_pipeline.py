@@ -132,6 +132,29 @@ def test_pipeline_stages(spark, tmp_path):
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == len(seen["pack"])
 
 
+def test_pipeline_carries_clashing_columns_nulls_and_repeated_rows(spark, tmp_path):
+    r = random.Random(4)
+    base = labelled(60, 5)
+    rows = [(i, t, lang, r.choice(["a", "b", None])) for i, t, lang, _ in base]
+    rows += [rows[3], rows[3], (500, None, None, None), (501, "", "aa", "a"), (None, "la le ta ne", None, None), (502, "la le " * 30_000, None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    df = df.selectExpr("*", "1 as score", "'x' as place", "2 as size", "3 as copies", "4 as `_near_group`", "5 as `_mix_id`", "6 as key", "'y' as `host`", "7 as piece")
+    df.write.parquet(f"{tmp_path}/documents.parquet")
+    docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, str(tmp_path))
+        if name != "pack":
+            assert out.columns == docs.columns
+        out.write.parquet(f"{tmp_path}/{name}")
+        docs = spark.read.parquet(f"{tmp_path}/{name}")
+        ids = Counter(x.doc_id for x in docs.select("doc_id").collect())
+        assert 502 in ids and 500 not in ids and 501 not in ids
+        if name == "near_dedup":
+            assert ids[3] == 1 and ids[None] == 1
+        if name != "pack":
+            assert {(x.score, x.place, x._near_group, x._mix_id) for x in docs.collect()} == {(1, "x", 4, 5)}
+
+
 def test_pipeline_on_an_empty_table(spark, tmp_path):
     spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
     assert corpus_pipeline.run(spark, str(tmp_path)).collect() == []
