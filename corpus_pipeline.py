@@ -4,10 +4,11 @@ Language ID drops what it cannot read, line deduplication takes boilerplate line
 keeps one document of each group of copies, mixing repeats or leaves out documents so that sources meet
 their weights, and packing lays the token ids of the rest into training sequences.
 
-Defined results: a null text, or one without a letter, has no language and goes in the first stage. A null source is a source of its own in
-line deduplication and mixing. Rows without a doc_id pass near-duplicate search unchanged; of rows that repeat a doc_id and a
-text one stays, of equal or similar texts the least doc_id. Texts are processed whole, however long. An empty table gives no rows
-in any stage. Columns beside doc_id, text, lang and source take no part, whatever their names, and are carried up to packing.
+Defined results: a null text, or one without a letter, has no language and goes in the first stage, as does every document if no
+label can be learned from. A null source is a source of its own in line deduplication and mixing. Rows without a doc_id pass near-
+duplicate search unchanged; of rows that repeat a doc_id and a text one stays, of equal or similar texts the least doc_id. Texts
+are processed whole, however long. An empty table gives no rows in any stage. Columns beside doc_id, text, lang and source take no
+part, whatever their names, and are carried up to packing.
 """
 
 from __future__ import annotations
