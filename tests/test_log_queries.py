@@ -66,3 +66,14 @@ def test_caution_pairs(spark, logs):
     out = check(spark, logs, "caution_pairs")
     assert {(r.kind, r.better) for r in out["odd"]} <= {(r.kind, r.better) for r in algebra.caution_pairs(spark).collect()}
     assert max(r.n_requests for r in out["odd"]) <= sum(FEW.values())
+
+
+def test_caution_pairs_primary(spark, logs):
+    out = check(spark, logs, "caution_pairs_primary")
+    assert {(r.kind, r.better) for r in out["given"]} <= {(r.kind, r.better) for r in algebra.caution_pairs(spark, suffix_kinds="primary").collect()}
+
+
+def test_what_follows_a_prefix(spark):
+    paths = spark.createDataFrame([("a", [3, 1, 4]), ("b", [5])], "query_id string, kinds array<int>")
+    kinds = lambda *x: {(r.query_id, r.c) for r in algebra.continuations(paths, *x).collect()}
+    assert kinds() == {("a", 4)} and kinds("primary") == {("a", 1), ("a", 4)}
