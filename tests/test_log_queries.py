@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gapfill.plans import algebra
-from gapfill.plans.queries import ORACLES, QUERIES
+from gapfill.plans.queries import ORACLES, QUERIES, complete_dfs
 from gapfill.sources import catalogs
 from gapfill.streaming import requests
 
@@ -49,10 +49,13 @@ def counts(rows):
     return {r.query_id: r.n_requests for r in rows}
 
 
+def requested(spark, folder):
+    return requests.asked(spark.read.parquet(f"{folder}/events.parquet"), catalogs.SAMPLE_EXPRESSIONS, catalogs.ASKED_DIGIT)
+
+
 def test_which_events_ask(spark, logs):
-    read = lambda at: requests.asked(spark.read.parquet(f"{logs[at]}/events.parquet"), catalogs.SAMPLE_EXPRESSIONS, catalogs.ASKED_DIGIT)
-    assert counts(read("odd").collect()) == FEW
-    given = read("given")
+    assert counts(requested(spark, logs["odd"]).collect()) == FEW
+    given = requested(spark, SF)
     assert given.count() == 10 and given.agg(F.sum("n_requests")).first()[0] == spark.read.parquet(f"{SF}/events.parquet").count()
 
 
@@ -77,3 +80,11 @@ def test_what_follows_a_prefix(spark):
     paths = spark.createDataFrame([("a", [3, 1, 4]), ("b", [5])], "query_id string, kinds array<int>")
     kinds = lambda *x: {(r.query_id, r.c) for r in algebra.continuations(paths, *x).collect()}
     assert kinds() == {("a", 4)} and kinds("primary") == {("a", 1), ("a", 4)}
+
+
+def test_alg1(spark, logs):
+    """SQL has no such search: the answers of each sample expression by itself, once the log asks for it."""
+    alone = complete_dfs(spark, SF, "alg1").collect()
+    for at, n in (("odd", FEW), ("given", counts(requested(spark, SF).collect())), ("none", {})):
+        got = {(r.query_id, r.path, r.kind, r.length, r.n_requests) for r in QUERIES["complete_alg1"](spark, logs[at]).collect()}
+        assert got == {(*r, n[r.query_id]) for r in alone if r.query_id in n}
