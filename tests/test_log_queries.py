@@ -88,3 +88,8 @@ def test_alg1(spark, logs):
     for at, n in (("odd", FEW), ("given", counts(requested(spark, SF).collect())), ("none", {})):
         got = {(r.query_id, r.path, r.kind, r.length, r.n_requests) for r in QUERIES["complete_alg1"](spark, logs[at]).collect()}
         assert got == {(*r, n[r.query_id]) for r in alone if r.query_id in n}
+
+
+@pytest.mark.parametrize("name", ["complete_dfs"])
+def test_completions(spark, logs, name):
+    assert counts(check(spark, logs, name)["odd"]) == FEW
