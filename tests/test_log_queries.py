@@ -90,6 +90,6 @@ def test_alg1(spark, logs):
         assert got == {(*r, n[r.query_id]) for r in alone if r.query_id in n}
 
 
-@pytest.mark.parametrize("name", ["complete_dfs", "complete_dfs_e5", "complete_e1", "complete_e2", "complete_e3", "complete_e4", "complete_e5"])
+@pytest.mark.parametrize("name", ["complete_dfs", "complete_dfs_e5", "complete_e1", "complete_e2", "complete_e3", "complete_e4", "complete_e5", "complete_each_con_preset"])
 def test_completions(spark, logs, name):
     assert counts(check(spark, logs, name)["odd"]) == FEW
